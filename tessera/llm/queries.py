@@ -6,6 +6,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tessera.llm.bpe import bpe_encode
 from tessera.llm.common import table
+from tessera.llm.sharding import bounded_ring_shards
+
+
+def op2_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bounded_ring_shards(table(spark, sf_dir, "documents"), 8)
 
 
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -15,5 +20,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
 
 
-QUERIES = {"op10_bpe": op10_bpe}
+QUERIES = {"op2_ring_shards": op2_ring_shards, "op10_bpe": op10_bpe}
 ORACLES: dict[str, str] = {}
