@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tessera.llm.bpe import bpe_encode
 from tessera.llm.common import table
+from tessera.llm.pii import pii_digest
 from tessera.llm.sharding import bounded_ring_shards
 
 
@@ -13,6 +14,10 @@ def op2_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bounded_ring_shards(table(spark, sf_dir, "documents"), 8)
 
 
+def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii_digest(table(spark, sf_dir, "documents"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tessera import _tokenizer_assets
 
@@ -20,5 +25,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
 
 
-QUERIES = {"op2_ring_shards": op2_ring_shards, "op10_bpe": op10_bpe}
+QUERIES = {"op2_ring_shards": op2_ring_shards, "op7_pii": op7_pii, "op10_bpe": op10_bpe}
 ORACLES: dict[str, str] = {}
