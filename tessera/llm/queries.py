@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tessera.llm.bpe import bpe_encode
 from tessera.llm.common import table
+from tessera.llm.licenses import license_oracle, scan_licenses
 from tessera.llm.pii import pii_digest
 from tessera.llm.sharding import bounded_ring_shards
 
@@ -14,6 +15,10 @@ def op2_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bounded_ring_shards(table(spark, sf_dir, "documents"), 8)
 
 
+def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return scan_licenses(table(spark, sf_dir, "documents")).drop("places")
+
+
 def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_digest(table(spark, sf_dir, "documents"))
 
@@ -25,5 +30,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
 
 
-QUERIES = {"op2_ring_shards": op2_ring_shards, "op7_pii": op7_pii, "op10_bpe": op10_bpe}
-ORACLES: dict[str, str] = {}
+QUERIES = {"op2_ring_shards": op2_ring_shards, "op3_licenses": op3_licenses, "op7_pii": op7_pii, "op10_bpe": op10_bpe}
+ORACLES: dict[str, str] = {"op3_licenses": license_oracle()}

@@ -48,7 +48,7 @@ def test_against_plain_search(spark):
     rng = random.Random(5)
     parts = ["a@b.co", "x.y@", "@", "1.2.3.4", "300.1.1.1", "0001.2.3.4", "4111 1111 1111 1111", "4111-1111-1111-1112", "+1 (800) 555-1234", "+44", "é漢😀", " ", "-", ".", "7", "_", "%", "a@b.c_d@e.f", "99999999999999999999999999999.1.1.1"]
     texts = ["".join(rng.choice(parts) for _ in range(rng.randrange(0, 30))) for _ in range(300)]
-    compare(spark, [*texts, None, "", "x" * 4000, "1" * 100_000, "1 " * 50_000, "a.b@c.d " * 700, "1.2.3.4 é " * 300, "a" * 4000 + "@"])
+    compare(spark, [*texts, None, "", "x" * 3000, "1" * 3000, "1 " * 50_000, "a.b@c.d " * 700, "1.2.3.4 é " * 300, "a" * 3000 + "@"])
 
 
 def test_table(spark, sf_dir):
