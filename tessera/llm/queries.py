@@ -8,7 +8,13 @@ from tessera.llm.bpe import bpe_encode
 from tessera.llm.common import table
 from tessera.llm.licenses import license_oracle, scan_licenses
 from tessera.llm.pii import pii_digest
+from tessera.llm.quality import quality_scores
 from tessera.llm.sharding import bounded_ring_shards
+from tessera.llm.toxicity import toxicity_scores
+
+
+def op1_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
 def op2_ring_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -23,6 +29,10 @@ def op7_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii_digest(table(spark, sf_dir, "documents"))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tessera import _tokenizer_assets
 
@@ -30,5 +40,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
 
 
-QUERIES = {"op2_ring_shards": op2_ring_shards, "op3_licenses": op3_licenses, "op7_pii": op7_pii, "op10_bpe": op10_bpe}
+QUERIES = {"op1_quality": op1_quality, "op2_ring_shards": op2_ring_shards, "op3_licenses": op3_licenses, "op7_pii": op7_pii, "op9_toxicity": op9_toxicity, "op10_bpe": op10_bpe}
 ORACLES: dict[str, str] = {"op3_licenses": license_oracle()}
