@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from tessera.llm.bpe import bpe_encode
 from tessera.llm.common import table
+from tessera.llm.hnsw import embedding_links
 from tessera.llm.licenses import license_oracle, scan_licenses
 from tessera.llm.minhash import near_duplicates
 from tessera.llm.pii import pii_digest
@@ -26,6 +27,10 @@ def op3_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scan_licenses(table(spark, sf_dir, "documents")).drop("places")
 
 
+def op4_hnsw(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_links(table(spark, sf_dir, "embeddings"))
+
+
 def op6_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -45,5 +50,5 @@ def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", "n_tokens", "ids_sha256", "decoded_sha256")
 
 
-QUERIES = {"op1_quality": op1_quality, "op2_ring_shards": op2_ring_shards, "op3_licenses": op3_licenses, "op6_minhash": op6_minhash, "op7_pii": op7_pii, "op9_toxicity": op9_toxicity, "op10_bpe": op10_bpe}
+QUERIES = {"op1_quality": op1_quality, "op2_ring_shards": op2_ring_shards, "op3_licenses": op3_licenses, "op4_hnsw": op4_hnsw, "op6_minhash": op6_minhash, "op7_pii": op7_pii, "op9_toxicity": op9_toxicity, "op10_bpe": op10_bpe}
 ORACLES: dict[str, str] = {"op3_licenses": license_oracle()}
