@@ -12,7 +12,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessera.llm.training import Adam, fold, labelled_sample, score_batches, sigmoid
+from tessera.llm.training import LEAST_STEPS, Adam, fold, labelled_sample, score_batches, sigmoid
 
 PASSAGE = 64
 WORD_ROWS, CHAR_ROWS, WIDTH, HIDDEN, GATE = 1 << 14, 1 << 12, 8, 16, 8
@@ -66,6 +66,7 @@ class BagScorer:
             self.p["c"][:] = 0
             return self.single()
         rows = [word_rows(w) for w in vocabulary]
+        epochs = max(epochs, -(-LEAST_STEPS // -(-len(docs) // batch)))
         for epoch in range(epochs):
             adam.rate = rate * (1 - epoch / epochs)
             order = rng.permutation(len(docs))

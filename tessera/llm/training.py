@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 
 #: Labelled documents that a scorer is fitted on, at most: of each label half as many, those of lowest hash. Nothing else is bounded.
 FIT_ROWS = 2000
+#: Steps of the optimizer, at least, for samples so small that the usual rounds over them are fewer.
+LEAST_STEPS = 200
 
 
 def fold(modulus: int, id_col: str = "doc_id") -> Column:
@@ -57,3 +59,19 @@ def score_batches(docs: DataFrame, model, id_col: str = "doc_id", text_col: str
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(scores, pa.float64())], names=[id_col, "score"])
 
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"`{id_col}` {kind}, score double")
+
+
+def keep_below(docs: DataFrame, model, threshold: float, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs``, all columns, whose text scores below the threshold."""
+    import pyarrow as pa
+
+    from tessera.llm.common import text_chunks
+
+    held = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches):
+        for batch in text_chunks(batches, text_col):
+            scores = held.value.score([t or "" for t in batch.column(text_col).to_pylist()])
+            yield batch.filter(pa.array([s < threshold for s in scores], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
