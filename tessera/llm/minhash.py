@@ -23,6 +23,8 @@ SHINGLE = 5
 TREES, DEPTH = 16, 6
 #: A document's candidates in a tree: so many next ones in its order, if their prefixes agree in one hash at least.
 NEIGHBOURS = 4
+#: Likely sources of each crowd that all its members are compared with.
+HUBS = 3
 THRESHOLD = 0.85
 #: One byte of each of the trees' hashes; a pair at the threshold falls below this share of equal bytes once in 10^7.
 SKETCH_SHARE = 0.65
@@ -168,14 +170,30 @@ def seam_pairs(group):
     return pd.DataFrame(sorted(set(neighbours(rows, len(before)))), columns=["a", "b"]).astype("int64")
 
 
+def hub_pairs(rows: DataFrame) -> DataFrame:
+    """Pairs of every member of a crowd with the crowd's hubs.
+
+    More documents with one prefix than a row has neighbours are a crowd, and order within it says nothing. Near copies of
+    one source agree with the source more than with each other, so those whose prefixes are the most common over all trees
+    are the likely sources: HUBS of each crowd, found by grouped maxima, are paired with all its members.
+    """
+    crowds = rows.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("size"), F.sum("many").alias("weight")).filter(F.col("size") > NEIGHBOURS + 1)
+    inside = materialize(rows.join(crowds, ["tree", "prefix"]).select("tree", "prefix", "node", "weight"))
+    known = inside.groupBy("node").agg(F.sum("weight").alias("common"))
+    part = F.pmod(F.xxhash64("node"), F.lit(HUBS))
+    hubs = inside.join(known, "node").groupBy("tree", "prefix", part.alias("part")).agg(F.max_by("node", F.struct("common", -F.col("node"))).alias("hub"))
+    pairs = inside.join(hubs.select("tree", "prefix", "hub"), ["tree", "prefix"]).filter("node <> hub")
+    return pairs.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
+
+
 def candidates(nodes: DataFrame) -> DataFrame:
-    """Distinct pairs (a < b) of ids that are neighbours in a tree; ``nodes`` has id and prefixes."""
-    rows = nodes.select(F.col("id").alias("node"), F.posexplode("prefixes").alias("tree", "prefix"))
+    """Distinct pairs (a < b) of ids that are neighbours in a tree or member and hub of a crowd; ``nodes`` has id, many (its copies) and prefixes."""
+    rows = nodes.select(F.col("id").alias("node"), "many", F.posexplode("prefixes").alias("tree", "prefix"))
     n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    ordered = rows.repartitionByRange(n, "tree", "prefix", "node").sortWithinPartitions("tree", "prefix", "node")
+    ordered = rows.drop("many").repartitionByRange(n, "tree", "prefix", "node").sortWithinPartitions("tree", "prefix", "node")
     found = materialize(ordered.mapInArrow(sorted_pairs, "a bigint, b bigint, part int, side int, tree int, prefix binary"))
     seams = found.filter("part is not null").groupBy("part").applyInPandas(seam_pairs, "a bigint, b bigint")
-    return found.filter("part is null").select("a", "b").unionAll(seams).distinct()
+    return found.filter("part is null").select("a", "b").unionAll(seams).unionAll(hub_pairs(rows)).distinct()
 
 
 def same_share(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -213,10 +231,10 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     known = materialize(rows.mapInArrow(lambda b: prefixes(b, trees, depth), "id bigint, n_shingles bigint, whole bigint, sketch binary, prefixes array<binary>"))
     # Equal word sequences first: each is represented by its least id.
     real = known.filter("n_shingles > 0 and id is not null")
-    firsts = real.groupBy("whole", "n_shingles").agg(F.min("id").alias("first"))
+    firsts = real.groupBy("whole", "n_shingles").agg(F.min("id").alias("first"), F.count(F.lit(1)).alias("many"))
     copies = real.select("id", "whole", "n_shingles").join(firsts, ["whole", "n_shingles"]).filter("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
-    one = firsts.select(F.col("first").alias("id"), "whole", "n_shingles").join(real, ["id", "whole", "n_shingles"]).dropDuplicates(["id", "whole", "n_shingles"])
-    one = materialize(one.select("id", "sketch", "prefixes"))
+    one = firsts.select(F.col("first").alias("id"), "whole", "n_shingles", "many").join(real, ["id", "whole", "n_shingles"]).dropDuplicates(["id", "whole", "n_shingles"])
+    one = materialize(one.select("id", "many", "sketch", "prefixes"))
     sketch = one.select("id", "sketch")
     pairs = candidates(one).join(sketch.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
     pairs = materialize(pairs.select("a", "b", "x", "y").mapInArrow(same_share, "a bigint, b bigint"))

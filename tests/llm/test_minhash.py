@@ -88,3 +88,18 @@ def test_components(spark, kind):
     got = {r.node: r.component for r in components(spark.createDataFrame(links, "a bigint, b bigint")).collect()}
     want = least(sorted({x for p in links for x in p}), links)
     assert got == {n: c for n, c in want.items() if n in got} and all(want[n] == n for n in want if n not in got)
+
+
+def test_crowd_around_a_source(spark):
+    """Many edits of one text agree with it, but hardly with each other."""
+    rng = random.Random(4)
+    words = [f"v{rng.randrange(500)}" for _ in range(150)]
+    rows = [(i, " ".join(words)) for i in range(5)]
+    for _ in range(400):
+        w = list(words)
+        for _ in range(2):
+            w[rng.randrange(len(w))] = f"new{rng.randrange(10_000)}"
+        rows.append((len(rows), " ".join(w)))
+    want = brute(rows)
+    got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == want and sum(c == 0 for c in want.values()) > 300
