@@ -19,7 +19,7 @@ WORD_ROWS, CHAR_ROWS, WIDTH, HIDDEN, GATE = 1 << 14, 1 << 12, 8, 16, 8
 #: Passage inputs besides the words' vectors: the share of words that equal the one so many words before.
 REPEATS = 2
 #: Distinct words whose vectors are kept; beyond it the memory starts anew.
-MEMORY = 300_000
+MEMORY = 150_000
 THRESHOLD = 0.7
 
 

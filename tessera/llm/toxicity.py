@@ -19,7 +19,7 @@ from tessera.llm.training import LEAST_STEPS, Adam, fold, labelled_sample, score
 WINDOW, STRIDE = 64, 48
 WORD_ROWS, CHAR_ROWS, WIDTH, HIDDEN = 1 << 14, 1 << 12, 8, 8
 #: Inputs of a batch of distinct words that are kept; beyond it the memory starts anew.
-MEMORY = 300_000
+MEMORY = 120_000
 THRESHOLD = 0.7
 STRIP = re.compile(r"^\W+|\W+$")
 
@@ -180,30 +180,33 @@ class Gru:
         np.add.at(g["char"], np.concatenate([c for _, c in mine]), np.repeat(dx[:, WIDTH:] / sizes[:, None], sizes, axis=0))
         adam.step(g)
 
-    def score(self, texts: list[str], rows_at_once: int = 2048) -> list[float]:
+    def score(self, texts: list[str], rows_at_once: int = 1024) -> list[float]:
         """Probability of each text; an empty one has no words and scores the bias alone."""
-        memory, table = self.__dict__.setdefault("memory", {}), self.__dict__.get("table", np.zeros((0, 6 * HIDDEN), np.float32))
-        if len(memory) > MEMORY:
+        memory, table = self.__dict__.setdefault("memory", {}), self.__dict__.get("table")
+        # Row 0 of the table is padding.
+        if table is None or len(memory) > MEMORY:
             memory.clear()
-            table = table[:0]
+            table = np.zeros((1, 6 * HIDDEN), np.float32)
         split = [t.split() for t in texts]
         fresh = [w for w in dict.fromkeys(w for ws in split for w in ws) if w not in memory]
         if fresh:
-            memory.update(zip(fresh, range(len(memory), len(memory) + len(fresh)), strict=True))
-            new = [self.project(self.inputs([word_rows(w) for w in fresh[i : i + 4096]]))[:-1] for i in range(0, len(fresh), 4096)]
-            table = np.vstack([table, *new])
+            memory.update(zip(fresh, range(len(table), len(table) + len(fresh)), strict=True))
+            grown = np.empty((len(table) + len(fresh), table.shape[1]), np.float32)
+            grown[: len(table)] = table
+            for i in range(0, len(fresh), 4096):
+                some = fresh[i : i + 4096]
+                grown[len(table) + i : len(table) + i + len(some)] = self.project(self.inputs([word_rows(w) for w in some]))[:-1]
+            table = grown
         self.table = table
-        padded = np.vstack([table, np.zeros((1, table.shape[1]), np.float32)])
-        pad = len(table)
-        ids = [np.fromiter(map(memory.__getitem__, ws), np.int64, len(ws)) for ws in split]
+        ids = [np.fromiter(map(memory.__getitem__, ws), np.int32, len(ws)) for ws in split]
         jobs = sorted(((min(WINDOW, len(w) - s), k, s) for k, w in enumerate(ids) if len(w) for s in windows(len(w))), reverse=True)
         worst = np.full(len(texts), -np.inf)
         for at in range(0, len(jobs), rows_at_once):
             some = jobs[at : at + rows_at_once]
-            index = np.full((some[0][0], len(some)), pad)
+            index = np.zeros((some[0][0], len(some)), np.int32)
             for j, (n, k, s) in enumerate(some):
                 index[:n, j] = ids[k][s : s + n]
-            logits = self.forward(padded[index], (index < pad).astype(np.float32))
+            logits = self.forward(table[index], (index > 0).astype(np.float32))
             np.maximum.at(worst, [k for _, k, _ in some], logits)
         worst[np.isinf(worst)] = self.p["bias"][0]
         return sigmoid(worst.astype(float)).tolist()

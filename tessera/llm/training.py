@@ -8,6 +8,8 @@ from pyspark.sql import functions as F
 
 #: Labelled documents that a scorer is fitted on, at most: of each label half as many, those of lowest hash. Nothing else is bounded.
 FIT_ROWS = 2000
+#: Bytes of text that a scorer holds at a time.
+SCORE_CHARS = 1_000_000
 #: Steps of the optimizer, at least, for samples so small that the usual rounds over them are fewer.
 LEAST_STEPS = 200
 
@@ -54,7 +56,7 @@ def score_batches(docs: DataFrame, model, id_col: str = "doc_id", text_col: str
     kind = docs.schema[id_col].dataType.simpleString()
 
     def run(batches):
-        for batch in text_chunks(batches):
+        for batch in text_chunks(batches, limit=SCORE_CHARS):
             scores = held.value.score([t or "" for t in batch.column("text").to_pylist()])
             yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(scores, pa.float64())], names=[id_col, "score"])
 
@@ -70,7 +72,7 @@ def keep_below(docs: DataFrame, model, threshold: float, text_col: str = "text")
     held = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        for batch in text_chunks(batches, text_col):
+        for batch in text_chunks(batches, text_col, SCORE_CHARS):
             scores = held.value.score([t or "" for t in batch.column(text_col).to_pylist()])
             yield batch.filter(pa.array([s < threshold for s in scores], pa.bool_()))
 
