@@ -165,10 +165,13 @@ def extract_text(pages: DataFrame) -> DataFrame:
     path = F.regexp_extract(url, r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?(?://[^/?#]*)?([^?#]*)", 1)
     n = pages.count()
     # At most a thousand hosts hold more than a thousandth of all pages each.
-    large = pages.select(host.alias("host")).groupBy("host").count().filter(F.col("count") > max(LARGE_HOST, n / 1000)).select("host", F.lit(True).alias("large"))
+    large = pages.select(host.alias("host")).groupBy("host").count().filter(F.col("count") > max(LARGE_HOST, n / 1000))
+    # The larger the host, the more leading characters of the last segment tell its parts apart.
+    large = large.select("host", F.ceil(F.log10(F.col("count") / LARGE_HOST)).cast("int").alias("leading"))
     rows = pages.select("page_id", "url", "html").mapInArrow(parsed, f"page_id {pages.schema['page_id'].dataType.simpleString()}, url string, lines array<string>, hashes array<bigint>")
     rows = rows.select("*", host.alias("host"), path.alias("path")).join(F.broadcast(large), "host", "left")
-    rows = rows.withColumn("part", F.when(F.col("large"), F.regexp_extract("path", r"^(.*/?[^/]{0,2})[^/]*/?$", 1)).otherwise(F.lit("")))
+    last = F.regexp_extract("path", "([^/]*)/*$", 1)
+    rows = rows.withColumn("part", F.when(F.col("leading").isNotNull(), F.concat_ws("/", F.regexp_extract("path", "^(.*?)[^/]*/*$", 1), F.substring(last, F.lit(1), F.col("leading")))).otherwise(F.lit("")))
     order = Window.partitionBy("host", "part").orderBy("path", "page_id", "url", "hashes")
     rows = rows.select("page_id", "url", "path", "lines", "hashes", *(f(c).over(order).alias(f"{side}_{c}") for side, f in (("before", F.lag), ("after", F.lead)) for c in ("path", "hashes")))
     return rows.mapInArrow(differenced, f"page_id {pages.schema['page_id'].dataType.simpleString()}, url string, text string, n_chars bigint")

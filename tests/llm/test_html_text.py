@@ -51,3 +51,13 @@ def test_differencing_and_edges(spark):
     got = {r.page_id: r.text for r in extract_text(pages).collect()}
     assert got == {1: "first text", 2: "second text", 3: "Site name\nsecond text\nImprint", 4: "Site name\nalone\nImprint", 5: "", 6: "", 7: "Site name"}
     assert extract_text(pages.limit(0)).count() == 0
+
+
+def test_large_hosts_are_sorted_in_parts(spark, monkeypatch):
+    from tessera.llm import html_text
+
+    monkeypatch.setattr(html_text, "LARGE_HOST", 20)
+    page = lambda k: f"<div>Site name</div><div>text {k}</div>"
+    rows = [(k, f"http://h.org/a/{k}.html", page(k)) for k in range(100, 400)] + [(1, "http://h.org", page(1)), (2, "http://h.org/a/", page(2))]
+    got = {r.page_id: r.text for r in extract_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert all(got[k] == f"text {k}" for k in range(100, 400)) and len(got) == 302
