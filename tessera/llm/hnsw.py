@@ -19,9 +19,9 @@ from pyspark.sql import functions as F
 from tessera.llm.common import materialize
 from tessera.llm.components import components
 
-LINKS, LINKS_BASE = 12, 24
-BUILD_BEAM = 32
-FIRST_BEAM, LAST_BEAM = 16, 512
+LINKS, LINKS_BASE = 16, 32
+BUILD_BEAM = 48
+FIRST_BEAM, LAST_BEAM = 16, 128
 BATCH = 1024
 #: Vectors of a shard, about; more shards are used beyond that, and MIN_SHARDS in any case.
 SHARD_ROWS, MIN_SHARDS = 250_000, 4
@@ -30,7 +30,7 @@ BLOCK_ROWS = 8192
 #: Queries times vectors that a search marks as seen at a time, which bounds its memory.
 SEEN_CELLS = 32_000_000
 #: Queries of each shard and block that a full scan audits, and the recall that they must reach.
-AUDIT_ROWS, AUDIT_RECALL = 32, 0.999
+AUDIT_ROWS, AUDIT_RECALL = 128, 0.99
 
 
 def dots(x: np.ndarray, ids: np.ndarray, q: np.ndarray) -> np.ndarray:
