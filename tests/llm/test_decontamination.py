@@ -2,7 +2,7 @@ import random
 
 import numpy as np
 
-from tessera.llm.decontamination import GAP, MATCH, OTHER, align, contaminated, item_blocks, without_contaminated, words_of
+from tessera.llm.decontamination import GAP, MATCH, OTHER, Items, align, contaminated, item_blocks, without_contaminated, words_of
 
 
 def plain_score(a, b):
@@ -61,3 +61,26 @@ def test_blocks(spark):
     b = spark.createDataFrame([(k, f"item number {k} of many") for k in range(50)], "item_id bigint, text string")
     parts = list(item_blocks(b, 40))
     assert len(parts) > 3 and sorted(i for p in parts for i, _ in p) == list(range(50))
+
+
+def test_every_copy_that_scores_is_found(spark):
+    """However an item was edited, and however many documents hold the same half of it."""
+    item = [f"i{k}" for k in range(50)]
+    changed = lambda step: " ".join(f"new{k}" if k % step == step - 1 else w for k, w in enumerate(item))
+    rows = [(1, changed(4)), (2, changed(3)), (3, " ".join(f"{w} more" for w in item)), (4, " ".join(reversed(item))), (5, "x " * 3000 + changed(4) + " y" * 3000)]
+    rows += [(100 + k, f"d{k} " + " ".join(item[20:46])) for k in range(300)] + [(900 + k, " ".join(item)) for k in range(5)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    b = spark.createDataFrame([(1, " ".join(item))], "item_id bigint, text string")
+    want = {i: plain_score(item, t.split()) / 100 for i, t in rows if plain_score(item, t.split()) >= 50}
+    assert {r.doc_id: r.score for r in contaminated(docs, b).collect()} == want and {1, 2, 3, 5, 100, 399, 904} <= set(want) and 4 not in want
+    assert {r.doc_id for r in without_contaminated(docs, b).collect()} == {4}
+
+
+def test_bound_skips_no_alignment():
+    rng = random.Random(5)
+    for _ in range(60):
+        items = [(k, " ".join(rng.choice("abcdefgh") for _ in range(rng.randrange(4, 24)))) for k in range(6)]
+        index = Items(items)
+        text = " ".join(rng.choice("abcdefghij") for _ in range(rng.randrange(0, 200)))
+        want = {k: plain_score(t.split(), text.split()) / (MATCH * len(t.split())) for k, t in items}
+        assert {m[0]: m[1] for m in index.matches(text)} == {k: v for k, v in want.items() if v >= 0.5}
