@@ -5,6 +5,8 @@ that no two lie closer to each other than to the row. All vectors query every sh
 beam, then follows links from every hit to further hits, so that a crowd of near-equal vectors is found whole however large
 it is. Sampled queries are compared with a full scan, and the beam is doubled until they agree. Cosines are checked in
 double precision; hits are counted, not listed, and each task returns a spanning forest of its links for the components.
+Queries inside crowds and others are judged apart, each by its own recall; where the widest beam fails, or too few sampled
+queries link with anything to tell, the block is scanned against the shard in full.
 """
 
 from __future__ import annotations
@@ -29,8 +31,12 @@ SHARD_ROWS, MIN_SHARDS = 250_000, 4
 BLOCK_ROWS = 8192
 #: Queries times vectors that a search marks as seen at a time, which bounds its memory.
 SEEN_CELLS = 32_000_000
-#: Queries of each shard and block that a full scan audits, and the recall that they must reach.
-AUDIT_ROWS, AUDIT_RECALL = 128, 0.99
+#: Queries of each shard and block that a full scan audits at first, and the mean recall of a query that they must reach.
+AUDIT_ROWS, AUDIT_RECALL = 512, 0.99
+#: A query with more links than CROWD is judged among those of crowds; of the others so many with links are needed to judge.
+CROWD, EVIDENCE = 64, 20
+#: Products that a scan holds at a time.
+SCAN_CELLS = 8_000_000
 
 
 def dots(x: np.ndarray, ids: np.ndarray, q: np.ndarray) -> np.ndarray:
@@ -196,23 +202,52 @@ class Graph:
         return g
 
 
-def search_block(graph: Graph, q: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray, int]:
-    """All found (query, row) pairs; the beam is doubled until sampled queries agree with a full scan. Also the last width."""
-    sample = np.unique(np.linspace(0, len(q) - 1, min(AUDIT_ROWS, len(q))).astype(int))
-    truth = (q[sample] @ graph.x.T) >= least
+def scan(graph: Graph, q: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
+    """All (query, row) pairs with a product of ``least`` or more."""
+    step = max(1, SCAN_CELLS // max(1, len(graph.x)))
+    found = [np.nonzero(q[at : at + step] @ graph.x.T >= least) for at in range(0, len(q), step)]
+    return np.concatenate([r + step * k for k, (r, _) in enumerate(found)]), np.concatenate([c for _, c in found])
+
+
+def search_block(graph: Graph, q: np.ndarray, least: float, own: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, int]:
+    """All found (query, row) pairs, and the width of the beam, 0 for a full scan; ``own`` is each query's own row, or -1.
+
+    The beam is doubled until sampled queries agree with a scan. An own row is a hit in any case and isn't judged.
+    """
+    own = np.full(len(q), -1) if own is None else own
+    size = min(AUDIT_ROWS, len(q))
+    while True:
+        sample = np.unique(np.linspace(0, len(q) - 1, size).astype(int))
+        r, c = scan(graph, q[sample], least)
+        if len(sample) == len(q):
+            return r, c, 0
+        other = c != own[sample][r]
+        r, c = r[other], c[other]
+        links = np.bincount(r, minlength=len(sample))
+        groups = [g for g in ((links > 0) & (links <= CROWD), links > CROWD) if g.any()]
+        if ((links > 0) & (links <= CROWD)).sum() >= EVIDENCE:
+            break
+        size = min(4 * size, len(q))
+    truth, cells = r * len(graph.x) + c, len(graph.x)
     width = FIRST_BEAM
     while True:
         r, c = graph.within(q[sample], least, width)
-        got = np.zeros_like(truth)
-        got[r, c] = True
-        if (got & truth).sum() >= AUDIT_RECALL * truth.sum() or width >= LAST_BEAM:
+        got = np.bincount(r[np.isin(r * cells + c, truth)], minlength=len(sample)) / np.maximum(links, 1)
+        passed = all(got[g].mean() >= AUDIT_RECALL for g in groups)
+        if passed or width >= LAST_BEAM:
             break
         width *= 2
+    if not passed:
+        return *scan(graph, q, least), 0
     # One step beyond what the sample needed, since it is small.
     width = min(2 * width, LAST_BEAM)
     step = max(32, min(1024, SEEN_CELLS // max(1, len(graph.x))))
     found = [graph.within(q[at : at + step], least, width) for at in range(0, len(q), step)]
-    return np.concatenate([r + step * k for k, (r, _) in enumerate(found)]), np.concatenate([c for _, c in found]), width
+    r, c = np.concatenate([r + step * k for k, (r, _) in enumerate(found)]), np.concatenate([c for _, c in found])
+    missed = own >= 0
+    missed[r[c == own[r]]] = False
+    missed = np.flatnonzero(missed)
+    return np.concatenate([r, missed]), np.concatenate([c, own[missed]]), width
 
 
 def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -291,7 +326,8 @@ def search_all(groups: DataFrame, dim: int, count: int, least: float) -> DataFra
         graph = Graph.unpack(list(index.parts.iloc[0]), dim)
         ids, weights = np.frombuffer(index.ids.iloc[0], np.int64), np.frombuffer(index.weights.iloc[0], np.int64)
         mine = block.id.to_numpy(np.int64)
-        r, c, _ = search_block(graph, unit(block), least)
+        at = np.minimum(np.searchsorted(ids, mine), len(ids) - 1)
+        r, c, _ = search_block(graph, unit(block), least, np.where(ids[at] == mine, at, -1))
         n = np.bincount(r, weights[c], len(mine)).astype(np.int64)
         node, other = forest(mine[r], ids[c])
         return pd.concat([pd.DataFrame({"id": mine, "n": pd.array(n, "Int64"), "other": pd.array([None] * len(n), "Int64")}), pd.DataFrame({"id": node, "n": pd.array([None] * len(node), "Int64"), "other": pd.array(other, "Int64")})])

@@ -43,3 +43,37 @@ def test_against_all_pairs(spark):
     assert all(got[i].n_links == 0 and got[i].component_id == i for i in (7000, 7001, 7002, 7003, 7004, 7007))
     assert got[7006].component_id == 7005 and got[7006].n_links == 1
     assert embedding_links(docs.limit(0)).count() == 0
+
+
+class Forgetful(Graph):
+    """Finds crowds whole but no other link."""
+
+    def within(self, q, least, width):
+        near = q @ self.x.T >= least
+        near[near.sum(1) < 100] = False
+        return np.nonzero(near)
+
+
+def test_pairs_beside_a_crowd_are_judged_apart():
+    x = vectors(np.random.default_rng(6), 1500, 900)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    truth = x @ x.T >= 0.9
+    r, c, width = search_block(Forgetful(x), x, 0.9, np.arange(len(x)))
+    got = np.zeros_like(truth)
+    got[r, c] = True
+    assert (got == truth).all() and not width
+
+
+def test_own_row_is_never_missed(monkeypatch):
+    x = vectors(np.random.default_rng(8))
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    graph, real = Graph(x), Graph.within
+
+    def within(self, q, least, width):
+        r, c = real(self, q, least, width)
+        keep = np.abs(np.einsum("ij,ij->i", q[r], x[c]) - 1) > 1e-12
+        return r[keep], c[keep]
+
+    monkeypatch.setattr(Graph, "within", within)
+    r, c, width = search_block(graph, x, 0.9, np.arange(len(x)))
+    assert width and (np.bincount(r[r == c], minlength=len(x)) == 1).all()
