@@ -4,7 +4,8 @@ Documents with equal word sequences are one from the start. Each tree sorts all
 neighbours that share the longest prefix are candidates, so that in crowded regions only deep agreement counts and in
 sparse ones a shallow prefix is enough. The sort is a range partitioning, which splits any region, and rows at the ends of
 partitions meet in a second, small step. A sketch of all hashes drops candidates that can't reach the threshold, full sets
-of shingles confirm the rest, and confirmed links become components.
+of shingles confirm the rest, and confirmed links become components. Members of crowds, where a row has more equals than
+neighbours, are at last joined exactly with those of other components, on their rarest shingles.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from tessera.llm.common import materialize, text_chunks
 from tessera.llm.components import components
@@ -26,6 +28,8 @@ NEIGHBOURS = 4
 #: Likely sources of each crowd that all its members are compared with.
 HUBS = 3
 THRESHOLD = 0.85
+#: Members of a crowd's shingle that a task joins with all others, about.
+SALT_ROWS = 1000
 #: One byte of each of the trees' hashes; a pair at the threshold falls below this share of equal bytes once in 10^7.
 SKETCH_SHARE = 0.65
 SPACE = np.zeros(256, bool)
@@ -220,6 +224,39 @@ def confirmed(batches: Iterator[pa.RecordBatch], numerator: int, denominator: in
         yield pa.RecordBatch.from_arrays([batch.column("a").filter(mask), batch.column("b").filter(mask)], names=["a", "b"])
 
 
+def shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in text_chunks(batches):
+        value, sizes, whole = shingles(batch.column("text").to_pylist())
+        stops = np.concatenate([[0], np.cumsum(sizes)])
+        lists = pa.ListArray.from_arrays(pa.array(stops, pa.int32()), pa.array(value.view(np.int64)))
+        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(whole.view(np.int64)), pa.array(sizes, pa.int64()), lists], names=["id", "whole", "size", "shingles"])
+
+
+def crowd_pairs(rows: DataFrame, nodes: DataFrame, links: DataFrame, percent: int) -> DataFrame:
+    """All pairs of crowd members in different components of ``links`` that can reach the threshold; ``rows`` has id and text.
+
+    Two sets that reach it share one of so many rarest shingles of each, and the place of the first shared one bounds how
+    much they can share at most. Shingles of very many members are joined in parts.
+    """
+    trees = nodes.select("id", F.posexplode("prefixes").alias("tree", "prefix"))
+    crowds = trees.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > NEIGHBOURS + 1)
+    inside = trees.join(crowds, ["tree", "prefix"], "left_semi").select("id").distinct()
+    sets = rows.join(inside, "id", "left_semi").mapInArrow(shingle_sets, "id bigint, whole bigint, size bigint, shingles array<bigint>")
+    one = sets.filter("size > 0").dropDuplicates(["id", "whole"]).join(components(links).withColumnRenamed("node", "id"), "id", "left")
+    single = one.select("id", "whole", "size", F.coalesce("component", "id").alias("component"), F.explode("shingles").alias("shingle"))
+    held = single.groupBy("shingle").agg(F.count(F.lit(1)).alias("held"))
+    place = F.row_number().over(Window.partitionBy("id", "whole").orderBy("held", "shingle"))
+    rarest = single.join(held, "shingle").withColumn("place", place)
+    rarest = rarest.filter(F.col("place") <= F.col("size") - F.floor((percent * F.col("size") + 99) / 100) + 1).filter("held > 1")
+    rarest = materialize(rarest.withColumn("parts", F.ceil(F.col("held") / SALT_ROWS).cast("int")).drop("held", "whole"))
+    x = rarest.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).alias("x")
+    y = rarest.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).alias("y")
+    most = F.least(F.col("x.size") - F.col("x.place"), F.col("y.size") - F.col("y.place")) + 1
+    sizes = F.col("x.size") + F.col("y.size")
+    on = (F.col("x.shingle") == F.col("y.shingle")) & (F.col("x.part") == F.col("y.part")) & (F.col("x.id") < F.col("y.id")) & (F.col("x.component") != F.col("y.component"))
+    return x.join(y, on & ((100 + percent) * most >= percent * sizes)).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", percent: int = 85, trees: int = TREES, depth: int = DEPTH) -> DataFrame:
     """id, n_shingles, component_id and kept of every row.
 
@@ -236,12 +273,17 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     one = firsts.select(F.col("first").alias("id"), "whole", "n_shingles", "many").join(real, ["id", "whole", "n_shingles"]).dropDuplicates(["id", "whole", "n_shingles"])
     one = materialize(one.select("id", "many", "sketch", "prefixes"))
     sketch = one.select("id", "sketch")
-    pairs = candidates(one).join(sketch.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
-    pairs = materialize(pairs.select("a", "b", "x", "y").mapInArrow(same_share, "a bigint, b bigint"))
-    needed = pairs.select(F.col("a").alias("id")).unionAll(pairs.select(F.col("b").alias("id"))).distinct()
-    texts = materialize(rows.join(needed, "id", "left_semi"))
-    both = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(texts.select(F.col("id").alias("b"), F.col("text").alias("t")), "b")
-    links = both.select("a", "b", "s", "t").mapInArrow(lambda b: confirmed(b, percent, 100), "a bigint, b bigint")
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        pairs = pairs.join(sketch.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
+        pairs = materialize(pairs.select("a", "b", "x", "y").mapInArrow(same_share, "a bigint, b bigint"))
+        needed = pairs.select(F.col("a").alias("id")).unionAll(pairs.select(F.col("b").alias("id"))).distinct()
+        texts = materialize(rows.join(needed, "id", "left_semi"))
+        both = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(texts.select(F.col("id").alias("b"), F.col("text").alias("t")), "b")
+        return materialize(both.select("a", "b", "s", "t").mapInArrow(lambda b: confirmed(b, percent, 100), "a bigint, b bigint"))
+
+    links = linked(candidates(one))
+    links = links.unionAll(linked(crowd_pairs(rows, one, links, percent)))
     members = components(links.unionAll(copies))
     out = known.select("id", "n_shingles").join(members.withColumnRenamed("node", "id"), "id", "left")
     component = F.coalesce("component", "id")

@@ -103,3 +103,20 @@ def test_crowd_around_a_source(spark):
     want = brute(rows)
     got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert got == want and sum(c == 0 for c in want.values()) > 300
+
+
+def test_pairs_of_strangers_in_a_crowd(spark):
+    """All share a long passage, but only some pairs are near copies."""
+    rng = random.Random(12)
+    passage = [f"p{k}" for k in range(200)]
+    rows = []
+    for k in range(300):
+        own = [f"own{k}_{i}" for i in range(24)]
+        rows.append((k, " ".join(passage + own)))
+    for k in range(0, 40, 2):
+        own = [f"own{k}_{i}" if i < 8 else f"new{k}_{i}" for i in range(24)]
+        rows.append((1000 + k, " ".join(passage + own)))
+    rng.shuffle(rows)
+    want = brute(rows)
+    got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == want and sum(c != i for i, c in want.items()) == 20
