@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 from collections.abc import Iterator
 
@@ -11,6 +12,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Characters of text that a Python worker handles at a time; a longer text is a batch of its own.
 BATCH_CHARS = 4_000_000
+#: Letters that two pieces of a word without other signs share.
+OVERLAP = 16
+PIECE = re.compile(r"[^\W_]+|[\W_]+")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -49,3 +53,15 @@ def text_chunks(batches: Iterator[pa.RecordBatch], column: str = "text", limit:
                 start, held = i, 0
             held += n
         yield batch.slice(start)
+
+
+def scored_words(text: str, limit: int) -> list[str]:
+    """The words of a text; one of more than ``limit`` characters as its letters and signs in turn, long ones in overlapping pieces."""
+    words = text.split()
+    if max(map(len, words), default=0) <= limit:
+        return words
+    out = []
+    for w in words:
+        for part in [w] if len(w) <= limit else PIECE.findall(w):
+            out += [part[i : i + limit] for i in range(0, max(1, len(part) - OVERLAP), limit - OVERLAP)]
+    return out

@@ -12,6 +12,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tessera.llm.common import scored_words
 from tessera.llm.training import LEAST_STEPS, Adam, fold, labelled_sample, score_batches, sigmoid
 
 PASSAGE = 64
@@ -21,10 +22,12 @@ REPEATS = 2
 #: Distinct words whose vectors are kept; beyond it the memory starts anew.
 MEMORY = 150_000
 THRESHOLD = 0.7
+#: Characters of a word; longer ones are cut into pieces, which are words of their own.
+LONGEST = 48
 
 
 def word_rows(word: str) -> tuple[int, list[int]]:
-    padded = f"^{word[:48].lower()}$"
+    padded = f"^{word.lower()}$"
     return zlib.crc32(word.lower().encode()) % WORD_ROWS, [zlib.crc32(padded[i : i + 3].encode()) % CHAR_ROWS for i in range(max(1, len(padded) - 2))]
 
 
@@ -59,7 +62,7 @@ class BagScorer:
     def fit(self, sample: list[tuple[str, int]], epochs: int = 10, batch: int = 32, rate: float = 0.01, seed: int = 7) -> BagScorer:
         rng, adam = np.random.default_rng(seed), Adam(self.p, rate)
         vocabulary: dict[str, int] = {}
-        docs = [([vocabulary.setdefault(w, len(vocabulary)) for w in t.split()], y) for t, y in sample]
+        docs = [([vocabulary.setdefault(w, len(vocabulary)) for w in scored_words(t, LONGEST)], y) for t, y in sample]
         docs = [(np.array(w), y) for w, y in docs if w]
         if len({y for _, y in docs}) < 2:
             self.p["bias"][0] = 30.0 * (2 * np.mean([y for _, y in sample]) - 1) if sample else 30.0
@@ -128,7 +131,7 @@ class BagScorer:
         if len(memory) > MEMORY:
             memory.clear()
             table = table[:0]
-        split = [t.split() for t in texts]
+        split = [scored_words(t, LONGEST) for t in texts]
         fresh = [w for w in dict.fromkeys(w for ws in split for w in ws) if w not in memory]
         if fresh:
             memory.update(zip(fresh, range(len(memory), len(memory) + len(fresh)), strict=True))

@@ -14,6 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tessera.llm.common import scored_words
 from tessera.llm.training import LEAST_STEPS, Adam, fold, labelled_sample, score_batches, sigmoid
 
 WINDOW, STRIDE = 64, 48
@@ -21,6 +22,8 @@ WORD_ROWS, CHAR_ROWS, WIDTH, HIDDEN = 1 << 14, 1 << 12, 8, 8
 #: Inputs of a batch of distinct words that are kept; beyond it the memory starts anew.
 MEMORY = 120_000
 THRESHOLD = 0.7
+#: Characters of a word; longer ones are cut into pieces, which are words of their own.
+LONGEST = 64
 STRIP = re.compile(r"^\W+|\W+$")
 
 
@@ -31,8 +34,8 @@ def windows(n: int) -> list[int]:
 
 def word_rows(word: str) -> tuple[int, list[int]]:
     """Rows of the word's own vector and of its character trigrams'."""
-    w = (STRIP.sub("", word) or word[:32]).lower()
-    padded = f"^{w[:64]}$"
+    w = (STRIP.sub("", word) or word).lower()
+    padded = f"^{w}$"
     return zlib.crc32(w.encode()) % WORD_ROWS, [zlib.crc32(padded[i : i + 3].encode()) % CHAR_ROWS for i in range(max(1, len(padded) - 2))]
 
 
@@ -106,7 +109,7 @@ class Gru:
     def fit(self, sample: list[tuple[str, int]], epochs: int = 5, batch: int = 32, rate: float = 0.01, seed: int = 3) -> Gru:
         rng, adam = np.random.default_rng(seed), Adam(self.p, rate)
         vocabulary: dict[str, int] = {}
-        docs = [([vocabulary.setdefault(w, len(vocabulary)) for w in t.split()], y) for t, y in sample]
+        docs = [([vocabulary.setdefault(w, len(vocabulary)) for w in scored_words(t, LONGEST)], y) for t, y in sample]
         docs = [(np.array(w), y) for w, y in docs if w]
         if len({y for _, y in docs}) < 2:
             self.p["bias"][0] = 30.0 * (2 * np.mean([y for _, y in sample]) - 1) if sample else -30.0
@@ -187,7 +190,7 @@ class Gru:
         if table is None or len(memory) > MEMORY:
             memory.clear()
             table = np.zeros((1, 6 * HIDDEN), np.float32)
-        split = [t.split() for t in texts]
+        split = [scored_words(t, LONGEST) for t in texts]
         fresh = [w for w in dict.fromkeys(w for ws in split for w in ws) if w not in memory]
         if fresh:
             memory.update(zip(fresh, range(len(table), len(table) + len(fresh)), strict=True))

@@ -80,3 +80,18 @@ def test_rows(spark):
         assert f(docs.limit(0), labels).count() == 0
         assert f(docs, labels.limit(0)).count() == len(rows)
     assert len(labelled_sample(docs, labels, "toxic", rows=10)) <= 20
+
+
+def test_long_words_are_scored_whole():
+    from tessera.llm.common import scored_words
+
+    for kind in (Gru, BagScorer):
+        model = kind().fit(corpus("dreadful ###", 200))
+        for join in ("_", "\u200b", "."):
+            start = join.join(["plain"] * 30)
+            one, other = model.score([start + join + join.join(["dreadful"] * 30), start + join + join.join(["plainly"] * 30)])
+            assert abs(one - other) > 0.05, (kind, join)
+    text = "".join(chr(97 + k * k % 23) for k in range(1000))
+    pieces = scored_words(text, 64)
+    assert all(any(text[i : i + 16] in p for p in pieces) for i in range(985)) and max(map(len, pieces)) <= 64
+    assert scored_words("short words stay_as they.are", 64) == "short words stay_as they.are".split()
