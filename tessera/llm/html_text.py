@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from tessera.llm.common import text_chunks
+from tessera.llm.common import materialize, text_chunks
 
 TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|<(/?)([a-zA-Z][^\s/>]*+)([^>]*+)>|<[!?/][^>]*+>""", re.S)
 NAMES = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
@@ -32,7 +32,7 @@ TEMPLATE_TAGS = {"nav", "footer", "aside", "form", "dialog", "menu", "search", "
 TEMPLATE_NAMES = set("ad ads advert adverts advertisement banner breadcrumb breadcrumbs comment comments consent cookie cookies footer gdpr header login masthead menu modal nav navbar navigation newsletter notice pagination popup promo related replies reply search share sharing sidebar signup social sponsored subscribe toolbar widget complementary contentinfo alert".split())
 CONTENT_NAMES = set("article body content entry main post story text".split())
 CONTENT, FREE, TEMPLATE = 0, 1, 2
-#: Hosts of more pages than this, and than a thousandth of all, are sorted in parts by the start of the path's last segment.
+#: Hosts of more pages than this are sorted by range.
 LARGE_HOST = 2000
 
 
@@ -163,15 +163,24 @@ def extract_text(pages: DataFrame) -> DataFrame:
     url = F.coalesce("url", F.lit(""))
     host = F.lower(F.regexp_extract(url, r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//([^/?#]*)", 1))
     path = F.regexp_extract(url, r"^(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?(?://[^/?#]*)?([^?#]*)", 1)
-    n = pages.count()
-    # At most a thousand hosts hold more than a thousandth of all pages each.
-    large = pages.select(host.alias("host")).groupBy("host").count().filter(F.col("count") > max(LARGE_HOST, n / 1000))
-    # The larger the host, the more leading characters of the last segment tell its parts apart.
-    large = large.select("host", F.ceil(F.log10(F.col("count") / LARGE_HOST)).cast("int").alias("leading"))
+    large = pages.select(host.alias("host")).groupBy("host").count().filter(F.col("count") > LARGE_HOST).select("host", F.lit(True).alias("large"))
     rows = pages.select("page_id", "url", "html").mapInArrow(parsed, f"page_id {pages.schema['page_id'].dataType.simpleString()}, url string, lines array<string>, hashes array<bigint>")
-    rows = rows.select("*", host.alias("host"), path.alias("path")).join(F.broadcast(large), "host", "left")
-    last = F.regexp_extract("path", "([^/]*)/*$", 1)
-    rows = rows.withColumn("part", F.when(F.col("leading").isNotNull(), F.concat_ws("/", F.regexp_extract("path", "^(.*?)[^/]*/*$", 1), F.substring(last, F.lit(1), F.col("leading")))).otherwise(F.lit("")))
-    order = Window.partitionBy("host", "part").orderBy("path", "page_id", "url", "hashes")
-    rows = rows.select("page_id", "url", "path", "lines", "hashes", *(f(c).over(order).alias(f"{side}_{c}") for side, f in (("before", F.lag), ("after", F.lead)) for c in ("path", "hashes")))
+    rows = rows.select("*", host.alias("host"), path.alias("path")).join(large, "host", "left")
+    keys, sides, columns = ["path", "page_id", "url", "hashes"], (("before", F.lag), ("after", F.lead)), ("path", "hashes")
+    names = [f"{side}_{c}" for side, _ in sides for c in columns]
+
+    def beside(rows: DataFrame, order) -> DataFrame:
+        return rows.select("*", *(f(c).over(order).alias(f"{side}_{c}") for side, f in sides for c in columns))
+
+    small = beside(rows.filter("large is null"), Window.partitionBy("host").orderBy(*keys))
+    # Large hosts are sorted by range; rows at the ends of a range then meet those of the next range of their host.
+    n = max(1, int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    ranged = materialize(rows.filter("large").repartitionByRange(n, "host", *keys).withColumn("part", F.spark_partition_id()))
+    inner = beside(ranged, Window.partitionBy("host", "part").orderBy(*keys))
+    at_end = F.col("before_path").isNull() | F.col("after_path").isNull()
+    order = Window.partitionBy("host").orderBy("part", *keys)
+    ends = inner.filter(at_end)
+    ends = ends.select(*ranged.columns, *(F.coalesce(f"{side}_{c}", f(c).over(order)).alias(f"{side}_{c}") for side, f in sides for c in columns))
+    wanted = ["page_id", "url", "path", "lines", "hashes", *names]
+    rows = small.select(wanted).unionAll(inner.filter(~at_end).select(wanted)).unionAll(ends.select(wanted))
     return rows.mapInArrow(differenced, f"page_id {pages.schema['page_id'].dataType.simpleString()}, url string, text string, n_chars bigint")

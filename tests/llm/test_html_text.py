@@ -61,3 +61,14 @@ def test_large_hosts_are_sorted_in_parts(spark, monkeypatch):
     rows = [(k, f"http://h.org/a/{k}.html", page(k)) for k in range(100, 400)] + [(1, "http://h.org", page(1)), (2, "http://h.org/a/", page(2))]
     got = {r.page_id: r.text for r in extract_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
     assert all(got[k] == f"text {k}" for k in range(100, 400)) and len(got) == 302
+
+
+def test_a_large_host_gives_what_a_small_one_gives(spark, monkeypatch):
+    from tessera.llm import html_text
+
+    page = lambda k: f"<div>Site name</div><div>text {k}</div><div>Imprint</div>"
+    rows = [(k, f"http://h.org/post/{k}/index.html", page(k)) for k in range(120)] + [(500 + k, f"http://o.org/{chr(97 + k)}", page(k)) for k in range(26)]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    want = sorted(map(tuple, extract_text(pages).collect()))
+    monkeypatch.setattr(html_text, "LARGE_HOST", 20)
+    assert sorted(map(tuple, extract_text(pages).collect())) == want and all("Site name" not in text for _, _, text, _ in want)
