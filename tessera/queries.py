@@ -82,7 +82,7 @@ for job, shape, number in (("j1", "j1", 4), ("j2", "j2", 5), ("j3", "j3", 6)):
     missing = tuple(range(1, 2 * spec.s, 2))
     coded_query(f"w{number}_{job}_single", shape, code.single_fold(*spec.single), spec.n, missing)
     coded_query(f"w{number}_{job}_dual", shape, code.dual_fold(*spec.dual), spec.n, missing)
-for x, z in [(2, 3), (2, 4), (2, 5), (3, 3), (3, 5)]:
+for x, z in [(2, 3), (2, 4), (2, 5), (3, 3), (3, 4), (3, 5)]:
     for cut in range(1, z):
         plan = code.dual_fold(x, 2, z, cut)
         coded_query(f"w12_cut_{x}2{z}_{cut}", "w12", plan, plan.threshold + 2, (0, 3))

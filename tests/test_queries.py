@@ -44,3 +44,9 @@ def test_plans(spark, sf_dir):
 
 def test_entry(spark):
     assert entry.entry(spark).count() == 8
+
+
+def test_all_cuts_of_the_grids_are_registered():
+    from tessera.queries import QUERIES
+
+    assert {f"w12_cut_{x}2{z}_{cut}" for x in (2, 3) for z in (3, 4, 5) for cut in range(1, z)} <= set(QUERIES)
