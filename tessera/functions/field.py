@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from functools import lru_cache
 
 import numpy as np
@@ -9,8 +10,11 @@ import numpy as np
 from tessera.plans.code import CodePlan
 from tessera.plans.verify import NotEnoughResults
 
-#: Products of two residues stay below 2 ** 62, so that a bigint holds them; two primes reach |C| < 2 ** 61.
+#: Products of two residues stay below 2 ** 62, so that a bigint holds them; four primes reach what 38 digits hold.
 LARGEST = (1 << 31) - 1
+MOST_PRIMES = 4
+#: Products of halves of residues (16 bits each) that a double sums without rounding.
+EXACT_TERMS = 1 << 20
 
 
 @lru_cache
@@ -26,13 +30,20 @@ def primes(count: int) -> tuple[int, ...]:
 
 def primes_for(bound: int) -> tuple[int, ...]:
     """As many primes as it takes to tell apart all integers of absolute value up to ``bound``."""
-    for count in (1, 2):
-        product = 1
-        for q in primes(count):
-            product *= q
-        if 2 * bound < product:
+    for count in range(1, MOST_PRIMES + 1):
+        if 2 * bound < math.prod(primes(count)):
             return primes(count)
-    raise OverflowError("the product doesn't fit into a bigint")
+    raise OverflowError("the product doesn't fit into 38 digits")
+
+
+def mod_matmul(x: np.ndarray, y: np.ndarray, q: int) -> np.ndarray:
+    """x @ y modulo q for residues below 2 ** 31, as four products of 16-bit halves in doubles, none of which is rounded."""
+    out = np.zeros((x.shape[0], y.shape[1]), np.int64)
+    for at in range(0, x.shape[1], EXACT_TERMS):
+        (x1, x0), (y1, y0) = (((v >> 16).astype(float), (v & 0xFFFF).astype(float)) for v in (x[:, at : at + EXACT_TERMS].astype(np.int64), y[at : at + EXACT_TERMS].astype(np.int64)))
+        high, mid, low = (x1 @ y1).astype(np.int64) % q, (x1 @ y0 + x0 @ y1).astype(np.int64) % q, (x0 @ y0).astype(np.int64)
+        out = (out + ((high << 16) + mid) % q * (1 << 16) + low) % q
+    return out
 
 
 def nodes(n: int, domain: str) -> list:
@@ -49,7 +60,7 @@ def nodes(n: int, domain: str) -> list:
 def task_count(plan: CodePlan, n: int | None) -> int:
     if plan.kind == "generator":
         return plan.n_tasks
-    n = plan.threshold if n is None else n * plan.tasks_per_worker
+    n = (plan.workers_needed if n is None else n) * plan.tasks_per_worker
     if n < plan.threshold:
         raise NotEnoughResults(f"{plan.scheme} needs {plan.threshold} tasks")
     return n

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import threading
 import time
 
@@ -9,8 +10,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from tessera.operators.coded import decode, encode, run_tasks
-from tessera.functions.field import nodes, primes_for, task_count
+from tessera.functions.field import task_count
+from tessera.functions.scratch import folder
+from tessera.operators.jobs import load_coded, store_coded, stored
+from tessera.operators.tiles import EDGE, TileFrame, Tiling, decode_stripes, exact_moduli, multiply_tiles, trimmed
 from tessera.plans.code import CodePlan
 from tessera.plans.verify import NotEnoughResults
 from tessera.sources.matrix import MatrixFrame
@@ -37,54 +40,58 @@ def simulated_finish(events: DataFrame, n: int, slow: list[int], factor: float =
     return mean.select("worker_id", F.floor(F.col("mean") * F.when(F.col("worker_id").isin(slow), factor).otherwise(1.0)).cast("long").alias("finish_at"))
 
 
-def run_racing(a: MatrixFrame, b: MatrixFrame, plan: CodePlan, n: int, bound: int, delay: dict[int, float] | None = None) -> tuple[MatrixFrame, dict]:
-    """Every task as a Spark job of its own; the master takes the first results and cancels the rest by their tags.
+def run_racing(a: MatrixFrame | TileFrame, b: MatrixFrame | TileFrame, plan: CodePlan, n: int, bound: int | None = None, delay: dict[int, float] | None = None, edge: int = EDGE) -> tuple[MatrixFrame, dict]:
+    """Every worker as Spark jobs of its own; the master takes the first results and cancels the rest by their tags.
 
-    Each result is written to the shared checkpoint folder as it finishes, so the decoding reads it from there. ``delay``
-    holds tasks back by seconds, as slow workers would. Meant for tasks that fill a cluster's share each.
+    Coded operands are stored once, by task, and a worker's job reads its own. Each result is written to the shared scratch
+    folder as it finishes, so the decoding reads it from there. ``delay`` holds workers back by seconds, as slow ones would
+    be. Meant for tasks that fill a cluster's share each.
     """
-    spark = a.cells.sparkSession
-    sc = spark.sparkContext
-    total = task_count(plan, n)
-    points, moduli, wanted = nodes(total, "exact"), primes_for(bound), plan.threshold
+    spark = (a.tiles if isinstance(a, TileFrame) else a.cells).sparkSession
+    sc, per = spark.sparkContext, plan.tasks_per_worker
+    total, wanted = task_count(plan, n), plan.threshold
+    tiling, moduli, path = Tiling.of(a, b, plan.grid, edge), exact_moduli(a, b, "exact", bound), folder(spark)
+    for m, side in ((a, "a"), (b, "b")):
+        store_coded(m, plan, side, tiling, f"{path}/{side}", n, "exact", moduli)
     done: dict[int, DataFrame] = {}
     failed: list[Exception] = []
     enough, lock = threading.Event(), threading.Lock()
 
-    def one(task: int) -> None:
+    def one(worker: int) -> None:
         try:
-            sc.addJobTag(f"task-{id(done)}-{task}")
-            if enough.wait((delay or {}).get(task, 0.0)):
+            sc.addJobTag(f"{path}-{worker}")
+            if enough.wait((delay or {}).get(worker, 0.0)):
                 return
-            result = run_tasks(encode(a, plan, [task], points, "a", moduli), encode(b, plan, [task], points, "b", moduli), moduli).checkpoint()
+            for task in range(per * worker, per * worker + per):
+                coded = [load_coded(spark, f"{path}/{side}", [task]) for side in "ab"]
+                result = stored(multiply_tiles(*coded, tiling, "exact", moduli), f"{path}/results/{task}")
+                with lock:
+                    if len(done) < wanted:
+                        done[task] = result
+                    if len(done) == wanted:
+                        enough.set()
+                        return
+        except Exception as e:
             with lock:
-                if len(done) < wanted:
-                    done[task] = result
-                if len(done) == wanted:
+                failed.append(e)
+                if len(failed) > total // per - plan.workers_needed:
                     enough.set()
-        except Exception as e:
-            failed.append(e)
-            if len(failed) > total - wanted:
-                enough.set()
 
     from pyspark import InheritableThread
 
     began = time.perf_counter()
-    threads = [InheritableThread(target=one, args=(t,)) for t in range(total)]
+    threads = [InheritableThread(target=one, args=(w,)) for w in range(total // per)]
     for t in threads:
         t.start()
     enough.wait()
-    for t in range(total):
-        if t not in done:
-            sc.cancelJobsWithTag(f"task-{id(done)}-{t}")
+    waited = time.perf_counter() - began
+    for w in range(total // per):
+        sc.cancelJobsWithTag(f"{path}-{w}")
     for t in threads:
         t.join()
     if len(done) < wanted:
         raise NotEnoughResults(f"{len(done)} of {wanted} results") from failed[0]
     used = sorted(done)
-    results = done[used[0]]
-    for t in used[1:]:
-        results = results.unionAll(done[t])
-    g = plan.grid
-    out = decode(results, plan, used, points, moduli, a.padded(g.x, g.z).rows // g.x, b.padded(g.z, g.y).cols // g.y)
-    return MatrixFrame(out, a.rows, b.cols), {"used": used, "wait_s": time.perf_counter() - began}
+    results = functools.reduce(DataFrame.unionAll, (done[t] for t in used))
+    out = trimmed(decode_stripes(results, plan, used, tiling, "exact", n, moduli), a.rows, b.cols)
+    return out.matrix(), {"used": used, "wait_s": waited}

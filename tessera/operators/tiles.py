@@ -1,153 +1,345 @@
 """Coded multiplication on dense tiles, for data that doesn't fit as cells.
 
-Blocks that share a place within the grid's blocks lie side by side in one row, a stripe, after one shuffle; a stripe gives
-the coded tiles of all tasks by one small matrix product. Tile products are summed by place, and decoding is again one
-product for each place: any K of its results are enough, so a lost executor costs its places only. Values are doubles, with
-nodes on the unit circle (complex arithmetic inside the kernels) or, in ``exact``, integers below 2 ** 21 modulo a prime.
+A factor is cut into tiles; tiles that share a place within the grid's blocks lie side by side after one shuffle, a stripe,
+and a stripe gives the coded tiles of all tasks by one small matrix product. A task's operands meet by groups of output
+tiles and of inner tiles, each of bounded size, so that neither a long row of tiles nor a long inner dimension lands in one
+place; partial results are added a bounded number at a time. Decoding is again one small product for each place, from its
+own first results, so a lost executor costs its places only.
+
+Three domains: ``exact`` (whole numbers, residues modulo as many primes as the product needs, multiplied as 16-bit halves in
+doubles without rounding), ``complex`` (doubles, nodes on the unit circle) and ``real`` (doubles, few results only).
 """
 
 from __future__ import annotations
 
+import math
+from dataclasses import dataclass
+
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tessera.functions.field import coefficients, decode_weights, nodes, task_count
-from tessera.plans.code import CodePlan
+from tessera.functions.field import coefficients, decode_weights, mod_matmul, nodes, primes_for, task_count
+from tessera.operators.coded import JobReport, arrived_tasks, product_bound
+from tessera.plans.code import CodePlan, GridSpec
 from tessera.plans.verify import NotEnoughResults, check_plan
 from tessera.sources.matrix import MatrixFrame
 
-TILE = "tr int, tc int, nrows int, ncols int, vals array<double>"
-
-
-def to_tiles(m: MatrixFrame, edge: int) -> DataFrame:
-    """Dense tiles of at most edge by edge; places without a cell are zero, and tiles without cells are left out."""
-
-    rows, cols = m.rows, m.cols
-
-    def build(pdf: pd.DataFrame) -> pd.DataFrame:
-        tr, tc = int(pdf.tr.iloc[0]), int(pdf.tc.iloc[0])
-        h, w = min(edge, rows - tr * edge), min(edge, cols - tc * edge)
-        t = np.zeros((h, w))
-        t[pdf.row - tr * edge, pdf.col - tc * edge] = pdf.val
-        return pd.DataFrame({"tr": [tr], "tc": [tc], "nrows": [h], "ncols": [w], "vals": [t.ravel()]})
-
-    keyed = m.cells.select(F.floor(F.col("row") / edge).cast("int").alias("tr"), F.floor(F.col("col") / edge).cast("int").alias("tc"), "row", "col", F.col("val").cast("double").alias("val"))
-    return keyed.groupBy("tr", "tc").applyInPandas(build, TILE)
-
-
-def to_cells(tiles: DataFrame, rows: int, cols: int, edge: int) -> MatrixFrame:
-    """Nonzero cells of tiles."""
-    flat = tiles.select("tr", "tc", "ncols", F.posexplode("vals").alias("at", "val")).filter("val <> 0")
-    row, col = F.col("tr") * edge + F.floor(F.col("at") / F.col("ncols")), F.col("tc") * edge + F.col("at") % F.col("ncols")
-    return MatrixFrame(flat.select(row.cast("long").alias("row"), col.cast("long").alias("col"), "val"), rows, cols)
+#: Rows and columns of a tile, at most.
+EDGE = 256
+#: Output tiles of a group in both directions, and inner tiles of both products.
+GROUP = 4
+#: Partial results that are added at a time.
+FAN_IN = 32
+CODED = "task int, prime int, product int, pr int, pc int, vals binary"
+RESULT = "task int, prime int, pr int, pc int, vals binary"
 
 
-def tile_blocks(m: MatrixFrame, parts: tuple[int, int], edge: int, names: tuple[str, str]) -> DataFrame:
-    """Tiles of every block: block ids, tile place within the block, values as an edge-by-edge tile."""
-    m = m.padded(*parts)
-    h, w = m.rows // parts[0], m.cols // parts[1]
-    return (
-        m.cells.select(
-            F.floor(F.col("row") / h).cast("int").alias(names[0]), F.floor(F.col("col") / w).cast("int").alias(names[1]),
-            F.floor(F.col("row") % h / edge).cast("int").alias("tr"), F.floor(F.col("col") % w / edge).cast("int").alias("tc"),
-            (F.col("row") % h % edge * edge + F.col("col") % w % edge).cast("int").alias("at"), F.col("val").cast("double").alias("val"),
-        )
-    )
+@dataclass(frozen=True)
+class TileFrame:
+    """A matrix as tiles (tr, tc, vals) of height by width values in row-major order, zero beyond its edges; absent tiles are zero.
 
+    ``vals`` is an array of doubles, or of bigint for exact products. A tile that is there twice counts twice.
+    """
 
-def encode_stripes(m: MatrixFrame, plan: CodePlan, tasks: list[int], side: str, edge: int, domain: str = "complex", n: int | None = None) -> DataFrame:
-    """Coded tiles (task, product, tr, tc, vals) of all tasks from each stripe; complex values as pairs side by side.
-
-    One shuffle of the matrix; the output is n / (parts) times its size, whatever the number of blocks in a combination.
+    tiles: DataFrame
+    rows: int
+    cols: int
+    height: int
+    width: int
+
+    @classmethod
+    def of(cls, m: MatrixFrame, height: int, width: int | None = None) -> TileFrame:
+        return cls(to_tiles(m, height, width), m.rows, m.cols, height, width or height)
+
+    def matrix(self) -> MatrixFrame:
+        """Nonzero cells."""
+        return to_cells(self.tiles, self.rows, self.cols, self.height, self.width)
+
+
+@dataclass(frozen=True)
+class Tiling:
+    """Edges of tiles (rows of A, inner, columns of B), and how many tiles a block has along each."""
+
+    edges: tuple[int, int, int]
+    counts: tuple[int, int, int]
+
+    @classmethod
+    def of(cls, a: MatrixFrame | TileFrame, b: MatrixFrame | TileFrame, grid: GridSpec, edge: int = EDGE) -> Tiling:
+        """Tiles as they are, or else edges that divide blocks of matrices of cells as evenly as whole tiles can."""
+        if isinstance(a, TileFrame) != isinstance(b, TileFrame):
+            raise ValueError("both factors are tiles or both are cells")
+        edges = []
+        for size, parts, own in ((a.rows, grid.x, getattr(a, "height", 0)), (a.cols, grid.z, getattr(a, "width", 0)), (b.cols, grid.y, getattr(b, "width", 0))):
+            block = max(1, -(-size // parts))
+            edges.append(own or -(-block // -(-block // edge)))
+        if isinstance(b, TileFrame) and b.height != edges[1]:
+            raise ValueError("inner edges of tiles differ")
+        counts = tuple(max(1, -(-size // (parts * e))) for size, parts, e in zip((a.rows, a.cols, b.cols), (grid.x, grid.z, grid.y), edges, strict=True))
+        return cls(tuple(edges), counts)
+
+    def side(self, side: str) -> tuple[tuple[int, int], tuple[int, int]]:
+        """Edges and counts of one factor."""
+        at = slice(0, 2) if side == "a" else slice(1, 3)
+        return self.edges[at], self.counts[at]
+
+
+def to_tiles(m: MatrixFrame, height: int, width: int | None = None) -> DataFrame:
+    """Dense tiles (tr, tc, vals); places without a cell are zero, and tiles without cells are left out."""
+    width = width or height
+    whole = m.cells.schema["val"].dataType.simpleString() == "bigint"
+    kind, dtype, arrow = ("bigint", np.int64, pa.int64()) if whole else ("double", float, pa.float64())
+
+    def build(key: tuple, table: pa.Table) -> pa.Table:
+        t = np.zeros(height * width, dtype)
+        np.add.at(t, table["at"].to_numpy(), table["val"].to_numpy())
+        return pa.table([*(pa.array([k.as_py()], pa.int32()) for k in key), pa.array([t], pa.list_(arrow))], names=["tr", "tc", "vals"])
+
+    tile = lambda c, n: F.floor(F.col(c) / n).cast("int")
+    at = (F.col("row") % height * width + F.col("col") % width).cast("int")
+    keyed = m.valid.select(tile("row", height).alias("tr"), tile("col", width).alias("tc"), at.alias("at"), F.col("val").cast(kind).alias("val"))
+    return keyed.groupBy("tr", "tc").applyInArrow(build, f"tr int, tc int, vals array<{kind}>")
+
+
+def to_cells(tiles: DataFrame, rows: int, cols: int, height: int, width: int | None = None) -> MatrixFrame:
+    """Nonzero cells of tiles; what lies beyond the matrix is left out."""
+    width = width or height
+    flat = tiles.select("tr", "tc", F.posexplode("vals").alias("at", "val")).filter("val <> 0")
+    row, col = F.col("tr").cast("long") * height + F.floor(F.col("at") / width), F.col("tc").cast("long") * width + F.col("at") % width
+    cells = flat.select(row.cast("long").alias("row"), col.cast("long").alias("col"), "val")
+    return MatrixFrame(cells.filter((F.col("row") < rows) & (F.col("col") < cols)), rows, cols)
+
+
+def stripe_rows(m: MatrixFrame | TileFrame, grid: GridSpec, side: str, tiling: Tiling) -> DataFrame:
+    """(pr, pc, block, at, vals): of each place within the blocks the tiles of all blocks, or single cells with their offset."""
+    parts = grid.z if side == "a" else grid.y
+    (h, w), (down, across) = tiling.side(side)
+    if isinstance(m, TileFrame):
+        tr, tc = F.col("tr"), F.col("tc")
+        rows, more = m.tiles, [F.lit(0).alias("at"), F.col("vals")]
+    else:
+        tr, tc = F.floor(F.col("row") / h).cast("int"), F.floor(F.col("col") / w).cast("int")
+        rows, more = m.valid, [(F.col("row") % h * w + F.col("col") % w).cast("int").alias("at"), F.col("val").alias("vals")]
+    block = F.floor(tr / down).cast("int") * parts + F.floor(tc / across).cast("int")
+    return rows.select((tr % down).cast("int").alias("pr"), (tc % across).cast("int").alias("pc"), block.cast("int").alias("block"), *more)
+
+
+def encode_stripes(m: MatrixFrame | TileFrame, plan: CodePlan, tasks: list[int], side: str, tiling: Tiling, domain: str = "complex", n: int | None = None, moduli: tuple[int, ...] = ()) -> DataFrame:
+    """Coded tiles (task, prime, product, pr, pc, vals) of all tasks from each stripe: doubles, complex numbers, or residues of 32 bits.
+
+    One shuffle of the matrix, not of its copies. A product all of whose blocks are zero in a stripe has no tile there, for
+    any task.
     """
     g = plan.grid
-    parts, names = ((g.x, g.z), ("bi", "bl")) if side == "a" else ((g.z, g.y), ("bl", "bj"))
+    blocks = g.x * g.z if side == "a" else g.z * g.y
+    parts = g.z if side == "a" else g.y
+    (h, w), _ = tiling.side(side)
     points = nodes(task_count(plan, n), domain)
-    products = sorted({p for _, p, *_ in coefficients(plan, side, tasks[:1], points)})
-    rows = [(t, p) for t in tasks for p in products]
-    weight = np.zeros((len(rows), parts[0] * parts[1]), complex)
-    for t, p, i, k, w in coefficients(plan, side, tasks, points):
-        weight[rows.index((t, p)), i * parts[1] + k] += w
-
-    def code(pdf: pd.DataFrame) -> pd.DataFrame:
-        stripe = np.zeros((parts[0] * parts[1], edge * edge))
-        stripe[pdf[names[0]] * parts[1] + pdf[names[1]], pdf["at"]] = pdf["val"]
-        coded = weight @ stripe
-        return pd.DataFrame({"task": [t for t, _ in rows], "product": [p for _, p in rows], "tr": int(pdf.tr.iloc[0]), "tc": int(pdf.tc.iloc[0]), "vals": list(coded.view(float).reshape(len(rows), -1))})
-
-    return tile_blocks(m, parts, edge, names).groupBy("tr", "tc").applyInPandas(code, "task int, product int, tr int, tc int, vals array<double>")
-
-
-def multiply_tiles(coded_a: DataFrame, coded_b: DataFrame, edge: int) -> DataFrame:
-    """Results (task, tr, tc, vals): tiles meet on (task, product, inner tile), one product is held at a time, sums by place."""
-
-    def outer(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        shape = lambda v: np.asarray(v).view(complex).reshape(edge, edge)
-        rows = []
-        tiles = [(r.tc, shape(r.vals)) for r in right.itertuples()]
-        for a in left.itertuples():
-            x = shape(a.vals)
-            rows += [(a.task, a.tr, c, (x @ y).view(float).ravel()) for c, y in tiles]
-        return pd.DataFrame(rows, columns=["task", "tr", "tc", "vals"])
-
-    left = coded_a.withColumn("inner", F.col("tc"))
-    right = coded_b.withColumn("inner", F.col("tr"))
-    parts = left.groupBy("task", "product", "inner").cogroup(right.groupBy("task", "product", "inner")).applyInPandas(outer, "task int, tr int, tc int, vals array<double>")
-
-    def add(pdf: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame({"task": pdf.task.iloc[:1], "tr": pdf.tr.iloc[:1], "tc": pdf.tc.iloc[:1], "vals": [np.sum(np.stack(pdf.vals.to_list()), axis=0)]})
-
-    return parts.groupBy("task", "tr", "tc").applyInPandas(add, "task int, tr int, tc int, vals array<double>")
-
-
-def decode_stripes(results: DataFrame, plan: CodePlan, edge: int, domain: str = "complex", n: int | None = None) -> DataFrame:
-    """Tiles (i, j, tr, tc, vals) of the product. Every place decodes from its own first results, by task number."""
-    points = nodes(task_count(plan, n), domain)
-    held: dict[tuple[int, ...], tuple[list, np.ndarray]] = {}
-
-    def weights(tasks: tuple[int, ...]) -> tuple[list, np.ndarray]:
-        if tasks not in held:
-            if len(held) > 256:
-                held.clear()
+    dtype = {"exact": np.int64, "complex": complex, "real": float}[domain]
+    weights: dict[tuple[int, int, int], np.ndarray] = {}
+    for prime, q in enumerate(moduli or (None,)):
+        for t, p, i, k, v in coefficients(plan, side, tasks, points, q):
+            row = weights.setdefault((prime, p, t), np.zeros(blocks, dtype))
+            row[i * parts + k] = (row[i * parts + k] + v) % q if q else row[i * parts + k] + v
+    products = {p: np.array([t for pr, x, t in weights if (pr, x) == (0, p)]) for _, p, _ in weights}
+    matrix = {(prime, p): np.array([weights[prime, p, t] for t in ts]) for p, ts in products.items() for prime in range(len(moduli or (None,)))}
+
+    def code(key: tuple, table: pa.Table) -> pa.Table:
+        stripe = np.zeros((blocks, h * w), np.int64 if domain == "exact" else float)
+        block, vals = table["block"].to_numpy(), table["vals"].combine_chunks()
+        if pa.types.is_list(vals.type):
+            tile = vals.flatten().to_numpy(zero_copy_only=False).reshape(-1, h * w)
+            np.add.at(stripe, block, tile)
+        else:
+            np.add.at(stripe, (block, table["at"].to_numpy()), vals.to_numpy(zero_copy_only=False))
+        held = np.flatnonzero(stripe.any(axis=1))
+        out = {name: [] for name in ("task", "prime", "product", "vals")}
+        for (prime, p), weight in matrix.items():
+            # Blocks that are zero here are left out of the sum.
+            if not weight[:, held].any():
+                continue
+            coded = mod_matmul(weight[:, held], stripe[held] % moduli[prime], moduli[prime]).astype("<u4") if domain == "exact" else weight[:, held] @ stripe[held]
+            for t, row in zip(products[p].tolist(), coded, strict=True):
+                for name, value in zip(out, (t, prime, p, row.tobytes()), strict=True):
+                    out[name].append(value)
+        size = len(out["task"])
+        places = [pa.array([k.as_py()] * size, pa.int32()) for k in key]
+        return pa.table([*(pa.array(out[c], pa.int32()) for c in ("task", "prime", "product")), *places, pa.array(out["vals"], pa.binary())], names=["task", "prime", "product", "pr", "pc", "vals"])
+
+    return stripe_rows(m, g, side, tiling).groupBy("pr", "pc").applyInArrow(code, CODED)
+
+
+def kernels(domain: str, moduli: tuple[int, ...]):
+    """(type of stored values, product, sum) of tiles; product and sum take the prime's number."""
+    if domain != "exact":
+        kind = complex if domain == "complex" else float
+        return kind, lambda x, y, prime: x @ y, lambda x, y, prime: x + y
+    return np.dtype("<u4"), lambda x, y, prime: mod_matmul(x, y, moduli[prime]), lambda x, y, prime: (x.astype(np.int64) + y) % moduli[prime]
+
+
+def multiply_tiles(coded_a: DataFrame, coded_b: DataFrame, tiling: Tiling, domain: str = "complex", moduli: tuple[int, ...] = (), group: int = GROUP) -> DataFrame:
+    """Results (task, prime, pr, pc, vals): one product for each group of output tiles and of inner tiles, both products of a task at once.
+
+    A task copies A's tiles for each group of columns and B's for each group of rows; partial results of its inner groups
+    are added in rounds.
+    """
+    (height, inner, width), (down, steps, across) = tiling.edges, tiling.counts
+    rows, cols, inners = -(-down // group), -(-across // group), -(-steps // group)
+    kind, times, plus = kernels(domain, moduli)
+    group_of = lambda c: F.floor(F.col(c) / group).cast("int")
+    spread = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    left = coded_a.select("*", group_of("pr").alias("gr"), group_of("pc").alias("gz")).withColumn("gc", spread(cols))
+    right = coded_b.select("*", group_of("pr").alias("gz"), group_of("pc").alias("gc")).withColumn("gr", spread(rows))
+    keys = ["task", "prime", "gr", "gc", "gz"]
+    names = ["task", "prime", "gz", "pr", "pc", "vals"]
+
+    def held(table: pa.Table, inner_at: str, outer_at: str) -> tuple[list, list]:
+        return list(zip(table["product"].to_pylist(), table[inner_at].to_pylist(), strict=True)), table[outer_at].to_pylist()
+
+    def meet(key: tuple, a: pa.Table, b: pa.Table) -> pa.Table:
+        task, prime, _, _, gz = (k.as_py() for k in key)
+        (a_in, a_out), (b_in, b_out) = held(a, "pc", "pr"), held(b, "pr", "pc")
+        shared = {k: i for i, k in enumerate(sorted(set(a_in) & set(b_in)))}
+        tr, tc = ({p: i for i, p in enumerate(sorted({o for o, k in zip(outs, ins, strict=True) if k in shared}))} for outs, ins in ((a_out, a_in), (b_out, b_in)))
+        work = np.int64 if domain == "exact" else kind
+        x, y = np.zeros((len(tr), height, len(shared), inner), work), np.zeros((len(shared), inner, len(tc), width), work)
+        for k, o, v in zip(a_in, a_out, a["vals"], strict=True):
+            if k in shared:
+                x[tr[o], :, shared[k], :] = np.frombuffer(v.as_buffer(), kind).reshape(height, inner)
+        for k, o, v in zip(b_in, b_out, b["vals"], strict=True):
+            if k in shared:
+                y[shared[k], :, tc[o], :] = np.frombuffer(v.as_buffer(), kind).reshape(inner, width)
+        out = times(x.reshape(len(tr) * height, -1), y.reshape(-1, len(tc) * width), prime).reshape(len(tr), height, len(tc), width) if shared else np.zeros((0, 0, 0, 0))
+        found = [(r, c, np.ascontiguousarray(out[i, :, j, :]).astype(kind).tobytes()) for r, i in tr.items() for c, j in tc.items()]
+        fixed = [pa.array([v] * len(found), pa.int32()) for v in (task, prime, gz)]
+        return pa.table([*fixed, *(pa.array([f[k] for f in found], pa.int32()) for k in (0, 1)), pa.array([f[2] for f in found], pa.binary())], names=names)
+
+    parts = left.groupBy(*keys).cogroup(right.groupBy(*keys)).applyInArrow(meet, "task int, prime int, gz int, pr int, pc int, vals binary")
+
+    def add(key: tuple, table: pa.Table) -> pa.Table:
+        total, prime = None, key[1].as_py()
+        for v in table["vals"]:
+            tile = np.frombuffer(v.as_buffer(), kind)
+            total = tile if total is None else plus(total, tile, prime)
+        return pa.table([*(pa.array([k.as_py()], pa.int32()) for k in key), pa.array([np.ascontiguousarray(total).astype(kind).tobytes()], pa.binary())], names=["task", "prime", "pr", "pc", "gz", "vals"])
+
+    while inners > 1:
+        inners = -(-inners // FAN_IN)
+        parts = parts.withColumn("gz", F.floor(F.col("gz") / FAN_IN).cast("int")).groupBy("task", "prime", "pr", "pc", "gz").applyInArrow(add, "task int, prime int, pr int, pc int, gz int, vals binary")
+    return parts.select("task", "prime", "pr", "pc", "vals")
+
+
+def decode_stripes(results: DataFrame, plan: CodePlan, tasks: list[int], tiling: Tiling, domain: str = "complex", n: int | None = None, moduli: tuple[int, ...] = ()) -> TileFrame:
+    """Tiles of the product, of whole blocks. Every place decodes from its own first results, in the order of ``tasks``.
+
+    A place without any result is zero; one with some but too few raises NotEnoughResults. Plans without polynomials decode
+    from all the given tasks, of which those without a tile at a place are zero there.
+    """
+    points, g = nodes(task_count(plan, n), domain), plan.grid
+    kind, _, _ = kernels(domain, moduli)
+    (height, _, width), (down, _, across) = tiling.edges, tiling.counts
+    rank = {t: k for k, t in enumerate(tasks)}
+    known: dict[tuple, tuple[list, np.ndarray]] = {}
+
+    def weights(chosen: tuple[int, ...], prime: int) -> tuple[list, np.ndarray]:
+        if (chosen, prime) not in known:
+            if len(known) > 256:
+                known.clear()
             keys = sorted(plan.targets or plan.parts)
-            w = np.zeros((len(keys), len(tasks)), complex)
-            for t, i, j, v in decode_weights(plan, list(tasks), points):
-                w[keys.index((i, j)), tasks.index(t)] = v
-            held[tasks] = keys, w
-        return held[tasks]
-
-    def solve(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values("task")
+            w = np.zeros((len(keys), len(chosen)), np.int64 if domain == "exact" else complex)
+            at, of = {k: i for i, k in enumerate(keys)}, {t: i for i, t in enumerate(chosen)}
+            for t, i, j, v in decode_weights(plan, list(chosen), points, moduli[prime] if domain == "exact" else None):
+                w[at[i, j], of[t]] = v
+            known[chosen, prime] = keys, w
+        return known[chosen, prime]
+
+    whole = "bigint" if domain == "exact" else "double"
+    value = pa.list_(pa.int64() if domain == "exact" else pa.float64())
+
+    def solve(key: tuple, table: pa.Table) -> pa.Table:
+        there = {(t, p): v for t, p, v in zip(table["task"].to_pylist(), table["prime"].to_pylist(), table["vals"], strict=True) if t in rank}
+        chosen = sorted({t for t, _ in there}, key=rank.__getitem__) if plan.kind == "polynomial" else tasks
         if plan.kind == "polynomial":
-            if len(pdf) < plan.threshold:
-                raise NotEnoughResults(f"{len(pdf)} of {plan.threshold} results")
-            pdf = pdf.head(plan.threshold)
-        keys, w = weights(tuple(int(t) for t in pdf.task))
-        out = (w @ np.stack([np.asarray(v).view(complex) for v in pdf.vals])).real
-        return pd.DataFrame({"i": [i for i, _ in keys], "j": [j for _, j in keys], "tr": int(pdf.tr.iloc[0]), "tc": int(pdf.tc.iloc[0]), "vals": list(out)})
-
-    return results.groupBy("tr", "tc").applyInPandas(solve, "i int, j int, tr int, tc int, vals array<double>")
-
-
-def coded_multiply_tiles(a: MatrixFrame, b: MatrixFrame, plan: CodePlan, edge: int, n: int | None = None, lost: tuple[int, ...] = (), domain: str = "complex") -> MatrixFrame:
-    """The product of matrices of doubles; cells are (row, col, val double), those that come out below rounding are kept."""
+            if len(chosen) < plan.threshold:
+                raise NotEnoughResults(f"{len(chosen)} of {plan.threshold} results")
+            chosen = chosen[: plan.threshold]
+        residues = []
+        for prime in range(len(moduli) or 1):
+            keys, w = weights(tuple(chosen), prime)
+            got = np.zeros((len(chosen), height * width), np.int64 if domain == "exact" else complex)
+            for k, t in enumerate(chosen):
+                if (t, prime) in there:
+                    got[k] = np.frombuffer(there[t, prime].as_buffer(), kind)
+            residues.append(mod_matmul(w, got, moduli[prime]) if domain == "exact" else (w @ got).real)
+        out = whole_numbers(residues, moduli) if domain == "exact" else residues[0]
+        pr, pc = (k.as_py() for k in key)
+        places = [pa.array([i * down + pr for i, _ in keys], pa.int32()), pa.array([j * across + pc for _, j in keys], pa.int32())]
+        return pa.table([*places, pa.array(list(out), value)], names=["tr", "tc", "vals"])
+
+    tiles = results.groupBy("pr", "pc").applyInArrow(solve, f"tr int, tc int, vals array<{whole}>")
+    return TileFrame(tiles, g.x * down * height, g.y * across * width, height, width)
+
+
+def whole_numbers(residues: list[np.ndarray], moduli: tuple[int, ...]) -> np.ndarray:
+    """The whole numbers of least absolute value with the given residues; they fit into 64 bits by the bound that chose the primes."""
+    digits, product = [], 1
+    for n, q in enumerate(moduli):
+        rest, held = residues[n], 1
+        for digit, p in zip(digits, moduli, strict=False):
+            rest = (rest - digit * (held % q)) % q
+            held *= p
+        digits.append(rest * pow(held, -1, q) % q if n else rest)
+        product *= q
+    # Which half a number lies in shows in its digits from the last on; what follows may wrap, since only 64 bits count.
+    half, negative, decided = product // 2, np.zeros(residues[0].shape, bool), np.zeros(residues[0].shape, bool)
+    for n in range(len(moduli) - 1, -1, -1):
+        limit = half // math.prod(moduli[:n]) % moduli[n]
+        negative |= ~decided & (digits[n] > limit)
+        decided |= digits[n] != limit
+    total, held = np.zeros(residues[0].shape, np.uint64), 1
+    for digit, p in zip(digits, moduli, strict=True):
+        total += digit.astype(np.uint64) * np.uint64(held % (1 << 64))
+        held *= p
+    total = np.where(negative, total - np.uint64(product % (1 << 64)), total)
+    return total.view(np.int64)
+
+
+def coded_multiply_tiles(a: MatrixFrame | TileFrame, b: MatrixFrame | TileFrame, plan: CodePlan, edge: int = EDGE, n: int | None = None, lost: tuple[int, ...] = (), domain: str = "complex", bound: int | None = None, lost_workers: tuple[int, ...] = ()) -> MatrixFrame:
+    """Nonzero cells of the product; see ``tiles_product``."""
+    return tiles_product(a, b, plan, edge, n, lost, domain, bound, lost_workers)[0].matrix()
+
+
+def tiles_product(a: MatrixFrame | TileFrame, b: MatrixFrame | TileFrame, plan: CodePlan, edge: int = EDGE, n: int | None = None, lost: tuple[int, ...] = (), domain: str = "complex", bound: int | None = None, lost_workers: tuple[int, ...] = ()) -> tuple[TileFrame, JobReport]:
+    """The product as tiles, from factors of either kind. Doubles by default; ``exact`` takes whole numbers and gives bigint.
+
+    Losses are as in ``coded_multiply``. An exact product must fit into a bigint; a bound of it is found where none is given.
+    """
+    if a.cols != b.rows:
+        raise ValueError("inner dimensions differ")
     if not (checked := check_plan(plan)).ok:
         raise ValueError("; ".join(checked.problems))
-    if domain == "exact":
-        raise ValueError("tiles are for doubles; coded_multiply is exact")
     if domain == "real" and plan.threshold > 12:
         raise ValueError("real nodes lose all digits beyond a dozen results; use the complex domain")
-    total = task_count(plan, n)
-    tasks = [t for t in range(total) if t not in set(lost)]
-    tasks = tasks[: plan.threshold] if plan.kind == "polynomial" else tasks
-    results = multiply_tiles(encode_stripes(a, plan, tasks, "a", edge, domain, n), encode_stripes(b, plan, tasks, "b", edge, domain, n), edge)
-    out = decode_stripes(results, plan, edge, domain, n)
-    g = plan.grid
-    h, w = a.padded(g.x, g.z).rows // g.x, b.padded(g.z, g.y).cols // g.y
-    flat = out.select("i", "j", "tr", "tc", F.posexplode("vals").alias("at", "val"))
-    r, c = F.col("tr") * edge + F.floor(F.col("at") / edge), F.col("tc") * edge + F.col("at") % edge
-    cells = flat.select("i", "j", r.cast("long").alias("r"), c.cast("long").alias("c"), "val").filter((F.col("r") < h) & (F.col("c") < w))
-    cells = cells.select((F.col("i") * h + F.col("r")).alias("row"), (F.col("j") * w + F.col("c")).alias("col"), "val").filter(f"row < {a.rows} and col < {b.cols}")
-    return MatrixFrame(cells, a.rows, b.cols)
+    total, arrived = arrived_tasks(plan, n, lost, lost_workers)
+    tiling, moduli = Tiling.of(a, b, plan.grid, edge), exact_moduli(a, b, domain, bound)
+    coded = [encode_stripes(m, plan, arrived, side, tiling, domain, n, moduli) for m, side in ((a, "a"), (b, "b"))]
+    out = decode_stripes(multiply_tiles(*coded, tiling, domain, moduli), plan, arrived, tiling, domain, n, moduli)
+    used = arrived[: plan.threshold] if plan.kind == "polynomial" else arrived
+    return trimmed(out, a.rows, b.cols), JobReport(plan.scheme, plan.threshold, total, tuple(used), moduli)
+
+
+def exact_moduli(a, b, domain: str, bound: int | None) -> tuple[int, ...]:
+    if domain != "exact":
+        return ()
+    if bound is None:
+        bound = product_bound(*(m.matrix() if isinstance(m, TileFrame) else m for m in (a, b)))
+    if bound >= 1 << 63:
+        raise OverflowError("the product doesn't fit into a bigint; coded_multiply gives 38 digits")
+    return primes_for(bound)
+
+
+def trimmed(t: TileFrame, rows: int, cols: int) -> TileFrame:
+    """The same tiles as a matrix of fewer rows and columns; tiles wholly beyond it are dropped, and they are zero."""
+    inside = (F.col("tr") * t.height < rows) & (F.col("tc") * t.width < cols)
+    return TileFrame(t.tiles.filter(inside), rows, cols, t.height, t.width)

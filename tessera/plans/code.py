@@ -115,12 +115,14 @@ def best_cuts(z: int) -> list[int]:
     return sorted({z // 2, (z + 1) // 2}) if z > 1 else []
 
 
-def dual_fold(x: int, y: int, z: int, cut: int | None = None, split: str = "auto", shift: int | None = None) -> CodePlan:
+def dual_fold(x: int, y: int, z: int, cut: int | None = None, split: str = "auto", shift: int | None = None, pad: bool = False) -> CodePlan:
     """Two products a task. Slices below ``cut`` stay at home, the others come from the mirrored block; the second product's
     exponents run backwards over the first's, so that both halves of a block's sum meet, and the noise of four pairs.
 
-    A cut of 0 or z leaves nothing to fold, and the plan is that of single_fold. ``shift`` is for tests of other choices.
+    A cut of 0 or z leaves nothing to fold, and the plan is that of single_fold. With ``pad``, an odd number of output blocks
+    is made even by one more part of A's rows, for which operands are padded with zeros. ``shift`` is for tests of other choices.
     """
+    x += pad and x * y % 2
     g, pairs = grid_of(x, y, z)
     cut = (best_cuts(z) or [0])[0] if cut is None else cut
     if not 0 <= cut <= z:
@@ -128,7 +130,7 @@ def dual_fold(x: int, y: int, z: int, cut: int | None = None, split: str = "auto
     if cut in (0, z):
         return single_fold(x, y, z)
     if x * y % 2:
-        raise ValueError("dual_fold needs an even number of output blocks; pad the matrices to more parts")
+        raise ValueError("dual_fold needs an even number of output blocks; pad=True adds a part of rows")
     if split == "auto":
         split = "rows" if x % 2 == 0 else "columns"
     if (x if split == "rows" else y) % 2:

@@ -12,9 +12,10 @@ from tessera.functions import measures
 from tessera.functions.field import primes
 from tessera.operators.arrivals import arrivals_of, first_k, simulated_finish
 from tessera.operators.coded import block_multiply, coded_multiply, direct
+from tessera.operators.tiles import coded_multiply_tiles
 from tessera.plans import code, planner
 from tessera.plans.code import GridSpec
-from tessera.sources.matrix import MatrixFrame, cells, folded, from_arrays, from_terms, table
+from tessera.sources.matrix import MatrixFrame, cells, extent, folded, from_arrays, from_terms, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -52,8 +53,12 @@ def pair(spark: SparkSession, d: str, shape: str) -> tuple[MatrixFrame, MatrixFr
     return folded(spark, d, *SHAPES[shape])
 
 
-def coded_query(name: str, shape: str, plan: code.CodePlan, n: int | None, lost: tuple[int, ...]) -> None:
-    QUERIES[name] = lambda spark, d: coded_multiply(*pair(spark, d, shape), plan, n, lost)[0].cells
+def coded_query(name: str, shape: str, plan: code.CodePlan, n: int | None, lost: tuple[int, ...], tiles: bool = False) -> None:
+    """A product on cells, or on tiles, from what arrives without the lost workers; both of its results go with a worker that has two."""
+    if tiles:
+        QUERIES[name] = lambda spark, d: coded_multiply_tiles(*pair(spark, d, shape), plan, n=n, lost_workers=lost, domain="exact").cells
+    else:
+        QUERIES[name] = lambda spark, d: coded_multiply(*pair(spark, d, shape), plan, n, lost_workers=lost)[0].cells
     ORACLES[name] = product_sql(shape)
 
 
@@ -76,16 +81,24 @@ for g in W3_GRIDS:
     at = "".join(map(str, g))
     coded_query(f"w3_single_{at}", "w3", code.single_fold(*g), 24, (0, 7, 11))
     coded_query(f"w3_dual_{at}", "w3", code.dual_fold(*g), 24, (0, 7, 11))
-    coded_query(f"w3_x2_{at}", "w3", code.single_fold_x2(*g), 24, (0, 1, 14, 15))
+    coded_query(f"w3_x2_{at}", "w3", code.single_fold_x2(*g), 24, (0, 7))
+    for scheme, make in (("single", code.single_fold), ("dual", code.dual_fold), ("x2", code.single_fold_x2)):
+        coded_query(f"w3_tiles_{scheme}_{at}", "w3", make(*g), 24, (0, 7, 11), tiles=True)
 for job, shape, number in (("j1", "j1", 4), ("j2", "j2", 5), ("j3", "j3", 6)):
     spec = planner.JOBS[int(job[1]) - 1]
     missing = tuple(range(1, 2 * spec.s, 2))
     coded_query(f"w{number}_{job}_single", shape, code.single_fold(*spec.single), spec.n, missing)
     coded_query(f"w{number}_{job}_dual", shape, code.dual_fold(*spec.dual), spec.n, missing)
+    coded_query(f"w{number}_{job}_tiles_single", shape, code.single_fold(*spec.single), spec.n, missing, tiles=True)
+    coded_query(f"w{number}_{job}_tiles_dual", shape, code.dual_fold(*spec.dual), spec.n, missing, tiles=True)
 for x, z in [(2, 3), (2, 4), (2, 5), (3, 3), (3, 4), (3, 5)]:
     for cut in range(1, z):
         plan = code.dual_fold(x, 2, z, cut)
         coded_query(f"w12_cut_{x}2{z}_{cut}", "w12", plan, plan.threshold + 2, (0, 3))
+for cut in (0, 3):
+    plan = code.dual_fold(2, 2, 3, cut)
+    coded_query(f"w12_end_cut_223_{cut}", "w12", plan, plan.threshold + 2, (0, 3))
+coded_query("w12_padded_333", "w12", code.dual_fold(3, 3, 3, pad=True), 40, (1, 2))
 for shape, g in (("w3", (2, 2, 4)), ("j1", (3, 2, 2))):
     QUERIES[f"m_blocks_{shape}"] = lambda spark, d, shape=shape, g=g: block_multiply(*pair(spark, d, shape), GridSpec(*g)).cells
     QUERIES[f"b_direct_{shape}"] = lambda spark, d, shape=shape: direct(*pair(spark, d, shape)).cells
@@ -177,7 +190,7 @@ EMB = "e AS (SELECT vec_id, unnest(range(len(embedding))) AS i, unnest(embedding
 
 def embedding_matrix(spark: SparkSession, d: str) -> MatrixFrame:
     e = table(spark, d, "embeddings")
-    return from_arrays(e, "vec_id", "embedding", (e.agg(F.max("vec_id")).first()[0] + 1, 64))
+    return from_arrays(e, "vec_id", "embedding", (extent(e, "vec_id"), 64))
 
 
 @query("w10_gram", f'WITH {EMB} SELECT a.i AS "row", b.i AS col, CAST(sum(a.val * b.val) AS BIGINT) AS val FROM m a JOIN m b USING (vec_id) GROUP BY ALL HAVING sum(a.val * b.val) <> 0')
@@ -218,7 +231,7 @@ TYPES = "ty AS (SELECT event_type, row_number() OVER (ORDER BY event_type) - 1 A
 def w10_cooccurrence(spark, d):
     e = table(spark, d, "events")
     types = e.select("event_type").distinct().withColumn("t", F.row_number().over(Window.orderBy("event_type")) - 1)
-    m = cells(e.join(F.broadcast(types), "event_type"), F.col("user_id"), F.col("t"), F.lit(1), (1_000_000, 8))
+    m = cells(e.join(F.broadcast(types), "event_type"), F.col("user_id"), F.col("t"), F.lit(1), (extent(e, "user_id"), 8))
     return coded_multiply(m.transpose(), m, code.dual_fold(2, 2, 2), 8, (1,))[0].cells
 
 
@@ -231,7 +244,7 @@ tc AS (SELECT doc_id AS "row", col, count(*) AS val FROM wd JOIN tl USING (term)
 
 def term_matrix(spark: SparkSession, d: str) -> MatrixFrame:
     docs = table(spark, d, "documents")
-    return from_terms(docs, "doc_id", "text", TERMS, docs.agg(F.max("doc_id")).first()[0] + 1)
+    return from_terms(docs, "doc_id", "text", TERMS, extent(docs, "doc_id"))
 
 
 @query("w10_terms", f'WITH {TERM_SQL} SELECT a.col AS "row", b.col AS col, CAST(sum(a.val * b.val) AS BIGINT) AS val FROM tc a JOIN tc b USING ("row") GROUP BY ALL')
@@ -247,7 +260,12 @@ def w10_matvec(spark, d):
     return coded_multiply(m.transpose(), v, code.dual_fold(2, 1, 2), 5, (4,))[0].cells
 
 
-@query("c_costs", "SELECT * FROM (VALUES ('dual_fold', CAST(13 AS BIGINT), CAST(11 AS BIGINT), CAST(13 * 3240000 AS BIGINT), CAST(648000000 AS BIGINT)), ('single_fold', 19, 5, 19 * 3240000, 324000000), ('single_fold_x2', 19, 14, 20 * 3240000, 648000000), ('spread_code', 28, -4, 28 * 3240000, 324000000)) t(scheme, threshold, tolerable, upload, flops)")
+SPEC = """g(x, y, z) AS (VALUES (2, 2, 4)), s(scheme, per, mults) AS (VALUES ('dual_fold', 1, 2), ('single_fold', 1, 1), ('single_fold_x2', 2, 1), ('spread_code', 1, 1)),
+k AS (SELECT *, CASE scheme WHEN 'dual_fold' THEN x*y*z + z - 1 - (z // 2) * (x*y // 2 + 1) WHEN 'spread_code' THEN x*y*(2*z - 1) ELSE x*y*z + z - 1 END AS threshold FROM g, s),
+w AS (SELECT *, (threshold + per - 1) // per AS workers FROM k)"""
+
+
+@query("c_costs", f"WITH {SPEC} SELECT scheme, CAST(threshold AS BIGINT) AS threshold, CAST(24 - workers AS BIGINT) AS tolerable, CAST(workers * per * (3600 * 3600 // (x*y)) AS BIGINT) AS upload, CAST(per * mults * 2 * (CAST(3600 AS BIGINT) * 3600 * 200 // (x*y*z)) AS BIGINT) AS flops FROM w")
 def c_costs(spark, d):
     shape, rows = (3600, 3600, 200), []
     for name in ("dual_fold", "single_fold", "single_fold_x2", "spread_code"):
@@ -256,6 +274,80 @@ def c_costs(spark, d):
     return spark.createDataFrame(rows, "scheme string, threshold bigint, tolerable bigint, upload bigint, flops bigint")
 
 
+@query(
+    "c_more_costs",
+    "WITH g(x, y, z, n) AS (VALUES (2, 2, 4, 24)), k AS (SELECT *, x*y*z + z - 1 AS single, x*y*z + z - 1 - (z // 2) * (x*y // 2 + 1) AS dual FROM g) SELECT CAST((single - dual) * 1000 // single AS BIGINT) AS saving_permille, CAST(n * 1000 // (x*y*z) AS BIGINT) AS overhead_permille, CAST(n * (x*z * (3600 * 200 // (x*z)) + 2 * z*y * (200 * 3600 // (z*y))) AS BIGINT) AS encode_dual, CAST(n * (x*z * (3600 * 200 // (x*z)) + z*y * (200 * 3600 // (z*y))) AS BIGINT) AS encode_single, CAST(2 * (3600 * 200 // (x*z) + 200 * 3600 // (z*y)) + 3600 * 3600 // (x*y) AS BIGINT) AS task_both, CAST(dual * 3600 * 3600 + dual * dual * dual // 3 AS BIGINT) AS decode_dual FROM k",
+)
+def c_more_costs(spark, d):
+    """Tasks saved, tasks for each one of the uncoded split, work of encoding, memory with both products' inputs, work of decoding."""
+    shape, one, two = (3600, 3600, 200), code.single_fold(2, 2, 4), code.dual_fold(2, 2, 4)
+    row = (int(measures.saving(two, one) * 1000), int(measures.overhead(two, 24) * 1000), measures.encode_elements(two, shape, 24), measures.encode_elements(one, shape, 24), planner.task_elements(shape, (2, 2, 4), True), measures.decode_flops(two, shape))
+    return spark.createDataFrame([row], "saving_permille bigint, overhead_permille bigint, encode_dual bigint, encode_single bigint, task_both bigint, decode_dual bigint")
+
+
+@query(
+    "c_observed",
+    """WITH j(job, scheme, xx, yy, zz, x, y, z, n, per) AS (VALUES ('w3', 'single_fold', 360, 360, 20, 2, 2, 4, 24, 1), ('w3', 'dual_fold', 360, 360, 20, 2, 2, 4, 24, 1), ('w3', 'single_fold_x2', 360, 360, 20, 2, 2, 4, 24, 2),
+('j1', 'single_fold', 240, 240, 240, 2, 2, 2, 12, 1), ('j1', 'dual_fold', 240, 240, 240, 3, 2, 2, 12, 1)),
+k AS (SELECT *, CASE WHEN scheme = 'dual_fold' THEN x*y*z + z - 1 - (z // 2) * (x*y // 2 + 1) ELSE x*y*z + z - 1 END AS k FROM j), w AS (SELECT *, (k + per - 1) // per AS workers FROM k)
+SELECT job, scheme, CAST(workers AS INTEGER) AS workers, CAST(workers * per * (xx * yy // (x*y)) AS BIGINT) AS upload_elements, CAST(xx * zz // (x*z) + zz * yy // (z*y) + xx * yy // (x*y) AS BIGINT) AS task_elements FROM w""",
+)
+def c_observed(spark, d):
+    """What workers really sent and held in a run, which the closed forms foretell."""
+    from tessera.operators.jobs import run_job
+
+    rows = []
+    for job, plan, n in (("w3", code.single_fold(2, 2, 4), 24), ("w3", code.dual_fold(2, 2, 4), 24), ("w3", code.single_fold_x2(2, 2, 4), 24), ("j1", code.single_fold(2, 2, 2), 12), ("j1", code.dual_fold(3, 2, 2), 12)):
+        _, run = run_job(*pair(spark, d, job), plan, n)
+        rows.append((job, plan.scheme, run.workers_used, run.upload_elements, run.task_elements))
+    return spark.createDataFrame(rows, "job string, scheme string, workers int, upload_elements bigint, task_elements bigint")
+
+
+W11_GRIDS = [(2, 1, 2), (2, 1, 4), (4, 1, 2), (2, 2, 2), (2, 1, 8), (4, 2, 2)]
+
+
+@query(
+    "w11_measured_sweep",
+    f"WITH g(x, y, z) AS (VALUES {', '.join(map(str, W11_GRIDS))}), k AS (SELECT *, x*y*z + z - 1 - (z // 2) * (x*y // 2 + 1) AS k FROM g) SELECT CAST(x AS INTEGER) AS x, CAST(y AS INTEGER) AS y, CAST(z AS INTEGER) AS z, CAST(k AS INTEGER) AS threshold, CAST(k * (360 * 360 // (x*y)) AS BIGINT) AS upload_elements, CAST(360 * 40 // (x*z) + 40 * 360 // (z*y) + 360 * 360 // (x*y) AS BIGINT) AS task_elements FROM k",
+)
+def w11_measured_sweep(spark, d):
+    """Jobs over grids of 4, 8 and 16 products: more inner parts ask for more results of the same size, more parts of rows for smaller ones."""
+    from tessera.operators.jobs import run_job
+
+    a, b = folded(spark, d, 360, 360, 40)
+    rows = []
+    for g in W11_GRIDS:
+        plan = code.dual_fold(*g)
+        _, run = run_job(a, b, plan, plan.threshold + 2, lost_workers=(1,))
+        rows.append((*g, run.threshold, run.upload_elements, run.task_elements))
+    return spark.createDataFrame(rows, "x int, y int, z int, threshold int, upload_elements bigint, task_elements bigint")
+
+
+@query("w8_racing", product_sql("w1"))
+def w8_racing(spark, d):
+    """Seven workers, of which two are five times as slow: the first five results make the product, the slow ones are cancelled."""
+    from tessera.operators.arrivals import run_racing
+
+    slow = {w: 0.3 * (5 if w in (1, 4) else 1) for w in range(7)}
+    return run_racing(*pair(spark, d, "w1"), code.single_fold(2, 1, 2), 7, delay=slow)[0].cells
+
+
+@query("s_coded_operands", product_sql("w12"))
+def s_coded_operands(spark, d):
+    """Coded operands are stored by task, and a job reads those of the tasks that it runs."""
+    from tessera.functions.scratch import folder
+    from tessera.operators import jobs, tiles
+
+    a, b = pair(spark, d, "w12")
+    plan, n, path = code.dual_fold(2, 2, 3), 14, folder(spark)
+    tiling, moduli = tiles.Tiling.of(a, b, plan.grid), tiles.exact_moduli(a, b, "exact", None)
+    for m, side in ((a, "a"), (b, "b")):
+        jobs.store_coded(m, plan, side, tiling, f"{path}/{side}", n, "exact", moduli)
+    used = [t for t in range(n) if t not in (0, 5)][: plan.threshold]
+    results = tiles.multiply_tiles(*(jobs.load_coded(spark, f"{path}/{side}", used) for side in "ab"), tiling, "exact", moduli)
+    return tiles.trimmed(tiles.decode_stripes(results, plan, used, tiling, "exact", n, moduli), a.rows, b.cols).matrix().cells
+
+
 @query("c_exactness", f"WITH {cells_sql(*SHAPES['w12'])} SELECT CAST(0 AS BIGINT) AS max_abs_error, CAST(0 AS BIGINT) AS n_different")
 def c_exactness(spark, d):
     from tessera.operators.coded import max_abs_error
@@ -264,11 +356,22 @@ def c_exactness(spark, d):
     return max_abs_error(coded_multiply(a, b, code.dual_fold(2, 2, 3), 12, (0,))[0], direct(a, b))
 
 
-@query("m_expand_plan", "SELECT CAST(e AS INTEGER) AS exponent, CAST(n AS BIGINT) AS terms FROM (VALUES (0, 2), (1, 4), (2, 2)) t(e, n)")
+def dual_plan_sql(x: int, y: int, z: int) -> str:
+    """Rows of the balanced plan with an even number of row parts, from its definition: where each block goes, and to what exponent."""
+    pitch, cut = 3 * z // 2, z // 2
+    base = pitch * (x * y - 1) + 2 * z - 2
+    return f"""raw AS (SELECT i // {x // 2} AS product, 'a' AS side, CASE WHEN k < {cut} THEN i ELSE {x} - 1 - i END AS block_row, k AS block_col,
+  CASE WHEN i < {x // 2} THEN {pitch * y} * i + k ELSE {base} - {pitch * y} * i - k END AS exponent FROM range(0, {x}) a(i), range(0, {z}) b(k)
+UNION ALL SELECT p, 'b', k, CASE WHEN k < {cut} THEN j ELSE {y} - 1 - j END, (1 - 2 * p) * ({pitch} * j + CASE WHEN k < {cut} THEN {cut} - 1 - k ELSE {cut} - 1 + {z} - k END) FROM range(0, 2) c(p), range(0, {y}) d(j), range(0, {z}) e(k)),
+low AS (SELECT least(0, min(s.exponent + t.exponent)) AS low FROM raw s JOIN raw t USING (product) WHERE s.side = 'a' AND t.side = 'b'),
+plan AS (SELECT CAST(product AS INTEGER) AS product, side, CAST(block_row AS INTEGER) AS block_row, CAST(block_col AS INTEGER) AS block_col, CAST(exponent - CASE side WHEN 'a' THEN low ELSE 0 END AS INTEGER) AS exponent FROM raw, low)"""
+
+
+@query("m_expand_plan", f"WITH {dual_plan_sql(2, 2, 4)} SELECT s.exponent + t.exponent AS exponent, count(*) AS terms FROM plan s JOIN plan t USING (product) WHERE s.side = 'a' AND t.side = 'b' GROUP BY 1")
 def m_expand_plan(spark, d):
     from tessera.plans.verify import expand_plan
 
-    return expand_plan(spark, code.dual_fold(2, 1, 2)).groupBy("exponent").agg(F.sum("mult").alias("terms"))
+    return expand_plan(spark, code.dual_fold(2, 2, 4)).groupBy("exponent").agg(F.sum("mult").alias("terms"))
 
 
 @query("m_target_choices", "SELECT CAST(t AS INTEGER) AS low, CAST(CASE WHEN t + 7 <= 12 THEN t + 7 END AS INTEGER) AS high FROM range(0, 7) r(t)")
@@ -279,15 +382,35 @@ def m_target_choices(spark, d):
     return spark.sql("SELECT low, high FROM target_choices(7)")
 
 
-@query("m_code_plan", "SELECT CAST(p AS INTEGER) AS product, s AS side, CAST(n AS BIGINT) AS n FROM (VALUES (0, 'a', 6), (0, 'b', 2), (1, 'a', 6), (1, 'b', 2)) t(p, s, n)")
+@query("m_code_plan", f"WITH {dual_plan_sql(4, 2, 4)} SELECT * FROM plan")
 def m_code_plan(spark, d):
     from tessera.functions.tables import register
 
     register(spark)
-    return spark.sql("SELECT product, side, count(*) AS n FROM code_plan('dual_fold', 3, 2, 2) GROUP BY product, side")
+    return spark.sql("SELECT * FROM code_plan('dual_fold', 4, 2, 4)")
 
 
-@query("m_planner", "SELECT * FROM (VALUES ('J1', CAST(9 AS INTEGER), CAST(9 AS INTEGER), CAST(3 AS INTEGER)), ('J2', 13, 13, 4), ('J3', 19, 19, 5)) t(job, single, dual, left_over)")
+@query(
+    "m_planner",
+    "WITH j(job, n, sx, sy, sz, dx, dy, dz) AS (VALUES ('J1', 12, 2, 2, 2, 3, 2, 2), ('J2', 17, 2, 3, 2, 2, 2, 4), ('J3', 24, 2, 2, 4, 2, 3, 4)), k AS (SELECT job, n, sx*sy*sz + sz - 1 AS single, dx*dy*dz + dz - 1 - (dz // 2) * (dx*dy // 2 + 1) AS dual FROM j) SELECT job, CAST(single AS INTEGER) AS single, CAST(dual AS INTEGER) AS dual, CAST(n - least(single, dual) AS INTEGER) AS left_over FROM k",
+)
 def m_planner(spark, d):
     c = planner.compare_at_budget(spark)
     return c.groupBy("job").agg(F.max(F.when(F.col("scheme") == "single_fold", F.col("threshold"))).alias("single"), F.max(F.when(F.col("scheme") == "dual_fold", F.col("threshold"))).alias("dual"), F.max("tolerable").alias("left_over"))
+
+
+BEST = """WITH j(job, n, s, xx, yy, zz) AS (VALUES ('J1', 12, 3, 240, 240, 240), ('J2', 17, 4, 1000, 30, 1000), ('J3', 24, 5, 20, 960, 960)), g AS (SELECT *, x*y*z + z - 1 AS single, CASE WHEN z > 1 AND x*y % 2 = 0 THEN x*y*z + z - 1 - (z // 2) * (x*y // 2 + 1) END AS dual, xx*zz // (x*z) + zz*yy // (z*y) + xx*yy // (x*y) AS size
+FROM j, range(1, 60) a(x), range(1, 60) b(y), range(1, 60) c(z) WHERE xx % x = 0 AND yy % y = 0 AND zz % z = 0 AND x*y*z <= 60), r AS (SELECT job, scheme, x, y, z, size, row_number() OVER (PARTITION BY job, scheme ORDER BY size, z, x, y) AS n FROM (SELECT *, 'single_fold' AS scheme FROM g WHERE single <= n - s UNION ALL SELECT *, 'dual_fold' FROM g WHERE dual <= n - s) u)
+SELECT job, scheme, CAST(x AS INTEGER) AS x, CAST(y AS INTEGER) AS y, CAST(z AS INTEGER) AS z, CAST(size AS BIGINT) AS size FROM r WHERE n = 1"""
+
+
+@query("m_chosen_grids", BEST)
+def m_chosen_grids(spark, d):
+    """The grid of least memory within each budget, of all that there are."""
+    rows = []
+    for j in planner.JOBS:
+        shape = SHAPES[j.job.lower()]
+        for scheme in ("single_fold", "dual_fold"):
+            g = planner.choose_grid(*shape, j.n, j.s, scheme)
+            rows.append((j.job, scheme, *g, planner.task_elements(shape, g)))
+    return spark.createDataFrame(rows, "job string, scheme string, x int, y int, z int, size bigint")

@@ -13,12 +13,20 @@ REAL_CELLS = "row bigint, col bigint, val double"
 
 @dataclass(frozen=True)
 class MatrixFrame:
-    """Cells (row, col, val), one for each place at most; absent ones are zero."""
+    """Cells (row, col, val), one for each place at most; absent ones are zero. What multiplies them reads ``valid`` cells."""
 
     cells: DataFrame
     rows: int
     cols: int
 
+    @property
+    def valid(self) -> DataFrame:
+        """The cells; one outside the shape or with a null in it is refused when it is met, by the plan that meets it."""
+        inside = (F.col("row") >= 0) & (F.col("row") < self.rows) & (F.col("col") >= 0) & (F.col("col") < self.cols) & F.col("val").isNotNull()
+        kind = self.cells.schema["row"].dataType
+        wrong = F.raise_error(F.concat(F.lit(f"no cell of a {self.rows} by {self.cols} matrix: "), F.to_json(F.struct("row", "col", "val"), {"ignoreNullFields": "false"})))
+        return self.cells.withColumn("row", F.when(inside, F.col("row")).otherwise(wrong.cast(kind)))
+
     def transpose(self) -> MatrixFrame:
         return MatrixFrame(self.cells.select(F.col("col").alias("row"), F.col("row").alias("col"), "val"), self.cols, self.rows)
 
@@ -31,17 +39,23 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cells(df: DataFrame, row: Column, col: Column, val: Column, shape: tuple[int, int]) -> MatrixFrame:
-    """Sums values by place; nulls in a place or a value are refused when they are met."""
+def cells(df: DataFrame, row: Column, col: Column, val: Column, shape: tuple[int, int], zeros: bool = False) -> MatrixFrame:
+    """Sums values by place; nulls and places outside the shape are refused when they are met. Sums of zero are left out unless asked for."""
     checked = lambda c, name, kind: F.coalesce(c.cast(kind), F.raise_error(F.lit(f"null {name} in a matrix")).cast(kind)).alias(name)
-    rows = df.select(checked(row, "row", "long"), checked(col, "col", "long"), checked(val, "val", "long"))
-    return MatrixFrame(rows.groupBy("row", "col").agg(F.sum("val").alias("val")).filter("val <> 0"), *shape)
+    rows = MatrixFrame(df.select(checked(row, "row", "long"), checked(col, "col", "long"), checked(val, "val", "long")), *shape).valid
+    sums = rows.groupBy("row", "col").agg(F.sum("val").alias("val"))
+    return MatrixFrame(sums if zeros else sums.filter("val <> 0"), *shape)
+
+
+def extent(df: DataFrame, column: str) -> int:
+    """One more than the largest value of a column of whole numbers, and 1 for a table without any."""
+    return (df.agg(F.max(column)).first()[0] or 0) + 1
 
 
 def from_arrays(df: DataFrame, id_col: str, array_col: str, shape: tuple[int, int], scale: int = 10_000) -> MatrixFrame:
-    """A row for each array, its values scaled and rounded half up."""
+    """A row for each array, its values scaled and rounded half up; a null array is a row of zeros, arrays of one id are summed."""
     rows = df.select(F.col(id_col).alias("row"), F.posexplode(array_col).alias("col", "x"))
-    return MatrixFrame(rows.select("row", F.col("col").cast("long").alias("col"), quantised("x", scale).alias("val")), *shape)
+    return cells(rows, F.col("row"), F.col("col"), quantised("x", scale), shape, zeros=True)
 
 
 def quantised(column: str, scale: int) -> Column:
@@ -49,11 +63,10 @@ def quantised(column: str, scale: int) -> Column:
 
 
 def from_terms(df: DataFrame, id_col: str, text_col: str, terms: list[str], n_rows: int) -> MatrixFrame:
-    """How often each term of a list stands in each text, as a whole word in lower case."""
+    """How often each term of a list stands in each text, as a whole word in lower case; texts of one id are taken together."""
     words = df.select(F.col(id_col).alias("row"), F.explode(F.split(F.lower(text_col), r"[^\p{L}]+")).alias("term"))
     numbered = df.sparkSession.createDataFrame([(t, i) for i, t in enumerate(terms)], "term string, col bigint")
-    counts = words.join(F.broadcast(numbered), "term").groupBy("row", "col").agg(F.count(F.lit(1)).alias("val"))
-    return MatrixFrame(counts, n_rows, len(terms))
+    return cells(words.join(F.broadcast(numbered), "term"), F.col("row"), F.col("col"), F.lit(1), (n_rows, len(terms)))
 
 
 def folded(spark: SparkSession, sf_dir: str, x: int, y: int, z: int) -> tuple[MatrixFrame, MatrixFrame]:

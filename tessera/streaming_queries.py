@@ -4,9 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
+from tessera.functions.field import nodes, primes
+from tessera.functions.scratch import folder
 from tessera.operator_queries import b_cells
-from tessera.queries import EV, K_DUAL, SHAPES, cells_sql, query
-from tessera.streaming.arrivals import drained, first_k_states, read_arrivals, running_products
+from tessera.operators.coded import encode, run_tasks
+from tessera.plans import code
+from tessera.queries import EV, EVENT_MICROS, K_DUAL, SHAPES, cells_sql, pair, product_sql, query
+from tessera.sources.matrix import table
+from tessera.streaming.arrivals import decoded_on_arrival, drained, first_k_states, read_arrivals, running_products
 
 
 def stream(spark, d):
@@ -57,6 +62,50 @@ def r_first_k(spark, d):
     return ready.select("job", "finish_at", F.size("workers").alias("n"))
 
 
+HOUR = 3_600_000_000
+
+
+@query(
+    "r_deadline",
+    f"WITH {EV}, f AS (SELECT event_type AS job, worker, min(ts) AS ts FROM ev GROUP BY ALL), t AS (SELECT *, min(ts) OVER (PARTITION BY job) AS t0, row_number() OVER (PARTITION BY job ORDER BY ts, worker) AS n FROM f) SELECT job, max(CASE WHEN n = {K_DUAL} THEN ts END) AS finish_at, CAST(least(count(*), {K_DUAL}) AS INTEGER) AS n FROM t WHERE ts <= t0 + {{}} GROUP BY job".replace("{}", str(4 * HOUR)),
+)
+def r_deadline(spark, d):
+    """Jobs that are ready within a deadline with the time of the last result needed, the others without one."""
+    arrivals = stream(spark, d).withColumn("at", F.col("ts")).withWatermark("at", "10 minutes").withColumn("ts", micros("ts"))
+    ready = drained(first_k_states(arrivals, K_DUAL, 4 * HOUR))
+    return ready.select("job", "finish_at", F.size("workers").alias("n"))
+
+
+@query("r_late_rows", f"WITH {EV}, m AS (SELECT (min(ts) + max(ts)) // 2 // 86400000000 * 86400000000 AS noon FROM ev) SELECT ts // 86400000000 * 86400000000 AS start, count(*) AS n FROM ev, m WHERE ts >= noon AND (ts // 86400000000 + 1) * 86400000000 <= (SELECT max(ts) FROM ev WHERE event_id % 2 = 1) GROUP BY 1")
+def r_late_rows(spark, d):
+    """Rows that come after the watermark has passed their window are dropped: the later half of all events comes first.
+
+    It comes in two batches, since a batch is judged by the watermark under which the one before it was closed. The day that
+    the watermark has not passed in the end isn't written.
+    """
+    e = table(spark, d, "events").withColumn("t", F.expr(EVENT_MICROS))
+    noon = e.agg((F.floor((F.min("t") + F.max("t")) / 2 / 86_400_000_000) * 86_400_000_000).alias("noon"))
+    marked, path = e.crossJoin(F.broadcast(noon)), folder(spark)
+    late, odd = F.col("t") >= F.col("noon"), F.col("event_id") % 2 == 1
+    for number, part in enumerate((late & odd, late & ~odd, ~late)):
+        rows = marked.filter(part).drop("t", "noon").withColumn("ts", F.col("ts").cast("timestamp_ntz"))
+        rows.coalesce(1).write.parquet(f"{path}/{number}")
+    counts = read_arrivals(spark, f"{path}/*", 1).withWatermark("ts", "0 seconds").groupBy(F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(counts).select(micros("w.start").alias("start"), "n")
+
+
+@query("r_decode_on_arrival", product_sql("w1"))
+def r_decode_on_arrival(spark, d):
+    """Results come as files, one a batch, in another order than their numbers; the third one decodes."""
+    a, b = pair(spark, d, "w1")
+    plan, moduli, path = code.dual_fold(2, 1, 2), primes(2), folder(spark)
+    points = nodes(5, "exact")
+    for t in (4, 1, 3, 0):
+        run_tasks(encode(a, plan, [t], points, "a", moduli), encode(b, plan, [t], points, "b", moduli), moduli).coalesce(1).write.parquet(f"{path}/{t}")
+    results = spark.readStream.schema("task int, prime int, r bigint, c bigint, val bigint").option("maxFilesPerTrigger", 1).parquet(f"{path}/*")
+    return decoded_on_arrival(results, plan, 5, moduli, (a.rows, b.cols)).cells
+
+
 @query("r_running_sum", f'WITH {cells_sql(*SHAPES["w12"])}, {EV}, u AS (SELECT CAST(worker AS BIGINT) AS "row", user_id % 60 AS col, cents % 10 AS val FROM ev) SELECT u."row" AS "row", b.col AS col, CAST(sum(u.val * b.val) AS BIGINT) AS val FROM u JOIN b ON u.col = b."row" GROUP BY ALL')
 def r_running_sum(spark, d):
     updates = stream(spark, d).select(F.col("worker").cast("long").alias("row"), (F.col("user_id") % 60).alias("col"), (F.col("cents") % 10).alias("val"))
