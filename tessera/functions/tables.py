@@ -1,12 +1,12 @@
 """Functions for SQL: plans as table functions, and kernels on tiles."""
 
-from __future__ import annotations
-
 import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
+from tessera.functions.field import coefficients, decode_weights, nodes, primes, task_count
+from tessera.operators.coded import arrived_tasks
 from tessera.plans.code import plan_by_name, target_choices
 
 
@@ -19,6 +19,49 @@ class CodePlanRows:
             yield p, "b", k, j, e
 
 
+class CodeWeights:
+    """The weight of every block in the coded operands of n tasks, modulo the first prime; nodes are 1 to n."""
+
+    def eval(self, side: str, scheme: str, x: int, y: int, z: int, n: int):
+        plan = plan_by_name(scheme, x, y, z)
+        total = task_count(plan, n)
+        yield from coefficients(plan, side, list(range(total)), nodes(total, "exact"), primes(1)[0])
+
+
+class DecodeWeights:
+    """The weight of every task's result in every output block, from the first of n tasks that aren't among the lost ones."""
+
+    def eval(self, scheme: str, x: int, y: int, z: int, n: int, lost: list):
+        plan = plan_by_name(scheme, x, y, z)
+        total, arrived = arrived_tasks(plan, n, tuple(lost or ()))
+        used = arrived[: plan.threshold] if plan.kind == "polynomial" else arrived
+        for t, i, j, w in decode_weights(plan, used, nodes(total, "exact"), primes(1)[0]):
+            yield t, i, j, int(w)
+
+
+#: A task's result in SQL: views of A and B, the grid and both matrices' shape as numbers, the scheme and lost tasks as literals.
+MULTIPLY = """
+WITH wa AS (SELECT * FROM code_weights('a', {call})), wb AS (SELECT * FROM code_weights('b', {call})), wd AS (SELECT /*+ broadcast */ * FROM decode_weights({call}, {lost})),
+ca AS (SELECT /*+ broadcast(wa) */ task, product, row % {h} AS r, col % {d} AS k, pmod(sum(pmod(pmod(val, {q}) * weight, {q})), {q}) AS va FROM {a} JOIN wa ON floor(row / {h}) = block_row AND floor(col / {d}) = block_col GROUP BY ALL),
+cb AS (SELECT /*+ broadcast(wb) */ task, product, row % {d} AS k, col % {w} AS c, pmod(sum(pmod(pmod(val, {q}) * weight, {q})), {q}) AS vb FROM {b} JOIN wb ON floor(row / {d}) = block_row AND floor(col / {w}) = block_col GROUP BY ALL),
+res AS (SELECT task, r, c, pmod(sum(pmod(va * vb, {q})), {q}) AS v FROM ca JOIN cb USING (task, product, k) GROUP BY ALL),
+out AS (SELECT /*+ broadcast(wd) */ i * {h} + r AS row, j * {w} + c AS col, pmod(sum(pmod(v * weight, {q})), {q}) AS val FROM res JOIN wd USING (task) GROUP BY ALL)
+SELECT row, col, CASE WHEN val > {q} / 2 THEN val - {q} ELSE val END AS val FROM out WHERE val <> 0"""
+
+
+def multiply_sql(a: str, b: str, shape: tuple[int, int, int], scheme: str, grid: tuple[int, int, int], n: int, lost: tuple[int, ...] = ()) -> str:
+    """SQL of the coded product of two views of cells, for entries below 2 ** 30; ``shape`` is rows of A, inner, columns of B."""
+    x, y, z = grid
+    h, d, w = (-(-size // parts) for size, parts in zip(shape, (x, z, y), strict=True))
+    return MULTIPLY.format(call=f"'{scheme}', {x}, {y}, {z}, {n}", lost=f"array({', '.join(map(str, lost))})" if lost else "cast(array() as array<int>)", q=primes(1)[0], a=a, b=b, h=h, d=d, w=w)
+
+
+def register_product(spark: SparkSession, name: str, *args, **kwargs) -> None:
+    """The coded product as a table function without arguments: SELECT * FROM name(); arguments as of ``multiply_sql``."""
+    register(spark)
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {name}() RETURNS TABLE(row BIGINT, col BIGINT, val BIGINT) RETURN {multiply_sql(*args, **kwargs)}")
+
+
 class TargetChoices:
     def eval(self, z: int):
         yield from target_choices(z)
@@ -35,20 +78,21 @@ def tile_sum(v: pd.Series) -> list:
 
 
 def decode_stripe(stripe: pd.Series, weights: pd.Series) -> pd.Series:
-    """Blocks (flat, side by side) from the results of a place (flat) and the decoding weights (flat, blocks by results)."""
+    """Blocks (flat, one after the other) from the k results of a place (flat) and k with the decoding weights (flat, blocks by results)."""
     out = []
     for s, w in zip(stripe, weights, strict=True):
         s, w = np.asarray(s), np.asarray(w)
-        # As many results as divide both lengths: weights are blocks * k long, the stripe k * size.
+        # The first number tells how many results there are.
         k = int(w[0])
         out.append((w[1:].reshape(-1, k) @ s.reshape(k, -1)).ravel())
     return pd.Series(out)
 
 
 def register(spark: SparkSession) -> None:
-    """code_plan, target_choices, tile_matmul, tile_sum and decode_stripe by these names in SQL."""
+    """code_plan, target_choices, code_weights, decode_weights, tile_matmul, tile_sum and decode_stripe by these names in SQL."""
+    spark.udtf.register("code_weights", F.udtf(CodeWeights, returnType="task int, product int, block_row int, block_col int, weight bigint"))
+    spark.udtf.register("decode_weights", F.udtf(DecodeWeights, returnType="task int, i int, j int, weight bigint"))
     spark.udtf.register("code_plan", F.udtf(CodePlanRows, returnType="product int, side string, block_row int, block_col int, exponent int"))
     spark.udtf.register("target_choices", F.udtf(TargetChoices, returnType="low int, high int"))
-    spark.udf.register("tile_matmul", F.pandas_udf(tile_matmul, "array<double>", F.PandasUDFType.SCALAR))
-    spark.udf.register("tile_sum", F.pandas_udf(tile_sum, "array<double>", F.PandasUDFType.GROUPED_AGG))
-    spark.udf.register("decode_stripe", F.pandas_udf(decode_stripe, "array<double>", F.PandasUDFType.SCALAR))
+    for f in (tile_matmul, tile_sum, decode_stripe):
+        spark.udf.register(f.__name__, F.pandas_udf(f, "array<double>"))

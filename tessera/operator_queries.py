@@ -12,7 +12,7 @@ from tessera.functions.field import nodes
 from tessera.functions.scratch import folder
 from tessera.plans import code, planner
 from tessera.plans.code import GridSpec
-from tessera.queries import ARRIVALS, EV, PRODUCT, Q0, SHAPES, TERM_SQL, arrivals, cells_sql, embedding_matrix, events, pair, query, term_matrix
+from tessera.queries import ARRIVALS, EV, PRODUCT, Q0, SHAPES, TERM_SQL, arrivals, cells_sql, dual_plan_sql, embedding_matrix, events, pair, query, term_matrix
 from tessera.sources.matrix import MatrixFrame, quantised, read_cells, table, write_blocks, write_cells
 
 W = cells_sql(*SHAPES["w12"])
@@ -247,21 +247,36 @@ def j_gram_upper(spark, d):
 
 @query("j_chain3", f'WITH {W}, c AS ({PRODUCT}) SELECT c."row" AS "row", t."row" AS col, CAST(sum(c.val * (t.val % 7)) AS BIGINT) AS val FROM c JOIN a t ON c.col = t.col GROUP BY ALL HAVING sum(c.val * (t.val % 7)) <> 0')
 def j_chain3(spark, d):
+    """A times B times C, in the order of fewer products of cells, which one count by inner index tells."""
     a, b = pair(spark, d, "w12")
-    third = MatrixFrame(a.cells.withColumn("val", F.col("val") % 7).filter("val <> 0"), 60, 60).transpose()
-    return direct(direct(a, b), third).cells
+    c = MatrixFrame(a.cells.withColumn("val", F.col("val") % 7).filter("val <> 0"), 60, 60).transpose()
+    return (direct(direct(a, b), c) if chain_left_first(a, b, c) else direct(a, direct(b, c))).cells
 
 
-@query("j_nullsafe", "WITH x(a, b) AS (VALUES (1, 2), (NULL, 3), (2, NULL)), y(a, b, n) AS (VALUES (1, 2, 10), (NULL, 3, 20), (2, 9, 30)) SELECT x.a AS a, x.b AS b, n FROM x JOIN y ON x.a IS NOT DISTINCT FROM y.a AND x.b IS NOT DISTINCT FROM y.b")
+def chain_left_first(a, b, c):
+    """Whether (AB)C takes fewer products of cells than A(BC): counted for the first product, and for the second one from the
+    cells that the first can have at most."""
+    sizes = lambda m, k: m.cells.groupBy(F.col(k).alias("k")).agg(F.count(F.lit(1)).alias("n"))
+    pairs = lambda m, o: sizes(m, "col").join(sizes(o, "row").withColumnRenamed("n", "m"), "k").agg(F.coalesce(F.sum(F.col("n") * F.col("m")), F.lit(0))).first()[0]
+    ab, bc = pairs(a, b), pairs(b, c)
+    return ab + min(ab, a.rows * b.cols) * c.cells.count() / max(1, c.rows) <= bc + min(bc, b.rows * c.cols) * a.cells.count() / max(1, a.cols)
+
+
+KEYS = "k AS (SELECT event_id, nullif(CAST(user_id % 24 AS INTEGER), 5) AS w, nullif(event_type, 'click') AS e FROM events), u AS (SELECT w, e, count(*) AS n FROM k GROUP BY ALL)"
+
+
+@query("j_nullsafe", f"WITH {KEYS} SELECT event_id, n FROM k JOIN u ON k.w IS NOT DISTINCT FROM u.w AND k.e IS NOT DISTINCT FROM u.e")
 def j_nullsafe(spark, d):
-    x = spark.createDataFrame([(1, 2), (None, 3), (2, None)], "a int, b int")
-    y = spark.createDataFrame([(1, 2, 10), (None, 3, 20), (2, 9, 30)], "c int, e int, n int")
-    return x.join(y, F.col("a").eqNullSafe(F.col("c")) & F.col("b").eqNullSafe(F.col("e"))).select("a", "b", "n")
+    """Results joined with counts by worker and type, where either may be null."""
+    keys = events(spark, d).select("event_id", F.nullif("worker", F.lit(5)).alias("w"), F.nullif("event_type", F.lit("click")).alias("e"))
+    counts = keys.groupBy(F.col("w").alias("w2"), F.col("e").alias("e2")).agg(F.count(F.lit(1)).alias("n"))
+    return keys.join(counts, F.col("w").eqNullSafe(F.col("w2")) & F.col("e").eqNullSafe(F.col("e2"))).select("event_id", "n")
 
 
 @query("j_lateral_first", f"WITH {ARRIVALS} SELECT worker_id, finish_at FROM arr")
 def j_lateral_first(spark, d):
-    return spark.sql("SELECT w.worker_id, f.finish_at FROM (SELECT DISTINCT worker AS worker_id FROM {e}) w, LATERAL (SELECT min(ts) AS finish_at FROM {e} x WHERE x.worker = w.worker_id) f", e=events(spark, d))
+    """A subquery that depends on the row, over a table of workers; it scans the results once, as a grouped minimum."""
+    return spark.sql("SELECT w.worker_id, f.finish_at FROM (SELECT CAST(id AS INT) AS worker_id FROM range(24)) w, LATERAL (SELECT min(ts) AS finish_at FROM {e} x WHERE x.worker = w.worker_id HAVING count(*) > 0) f", e=events(spark, d))
 
 
 # --- Aggregations --------------------------------------------------------------------------------------------------------
@@ -356,10 +371,23 @@ def a_fastest_task(spark, d):
     return e.groupBy("event_type").agg(F.min_by("event_id", F.struct("cents", "event_id")).alias("fastest"), F.min("cents").alias("cents"))
 
 
-@query("a_repeat_mean", f"WITH {EV}, r AS (SELECT worker % 3 AS scheme, event_id % 20 AS run, max(cents) AS t FROM ev GROUP BY ALL) SELECT scheme, count(*) AS runs, CAST(avg(t) AS DOUBLE) AS mean FROM r GROUP BY 1")
+@query(
+    "a_repeat_mean",
+    f"""WITH {EV}, c AS (SELECT event_id % 20 AS run, worker, CAST(sum(cents) AS BIGINT) AS load FROM ev GROUP BY ALL), l AS (SELECT run, worker, load * CASE WHEN (worker * 7 + run * 5) % 24 < 3 THEN 5 ELSE 1 END AS t FROM c),
+r AS (SELECT run, t, row_number() OVER (PARTITION BY run ORDER BY t, worker) AS n FROM l), k(scheme, needed, work) AS (VALUES ('single_fold', 19, 1), ('dual_fold', 13, 2), ('single_fold_x2', 10, 2))
+SELECT scheme, count(*) AS runs, CAST(sum(t * work) AS BIGINT) AS total, CAST(avg(t * work) AS DOUBLE) AS mean FROM k JOIN r ON r.n = k.needed GROUP BY 1""",
+)
 def a_repeat_mean(spark, d):
-    e = events(spark, d).select((F.col("worker") % 3).alias("scheme"), (F.col("event_id") % 20).alias("run"), F.floor(F.col("value") * 100 + 0.5).cast("long").alias("t"))
-    return e.groupBy("scheme", "run").agg(F.max("t").alias("t")).groupBy("scheme").agg(F.count(F.lit(1)).alias("runs"), F.avg("t").alias("mean"))
+    """Mean completion of twenty simulated runs by scheme: a run's workers take as long as their results of that run, three of
+    them five times that, and the scheme waits for as many as it needs, each with as many products as it has."""
+    run, worker = F.col("event_id") % 20, F.col("worker")
+    slow = F.when((worker * 7 + run * 5) % 24 < 3, 5).otherwise(1)
+    loads = events(spark, d).groupBy(run.alias("run"), "worker", slow.alias("slow")).agg(F.sum(F.floor(F.col("value") * 100 + 0.5).cast("long")).alias("t"))
+    ranked = loads.select("run", (F.col("t") * F.col("slow")).alias("t"), F.row_number().over(Window.partitionBy("run").orderBy(F.col("t") * F.col("slow"), "worker")).alias("needed"))
+    schemes = [(p.scheme, p.workers_needed, p.products * p.tasks_per_worker) for p in (code.single_fold(2, 2, 4), code.dual_fold(2, 2, 4), code.single_fold_x2(2, 2, 4))]
+    needed = spark.createDataFrame(schemes, "scheme string, needed int, work int")
+    done = ranked.join(F.broadcast(needed), "needed").select("scheme", (F.col("t") * F.col("work")).alias("t"))
+    return done.groupBy("scheme").agg(F.count(F.lit(1)).alias("runs"), F.sum("t").alias("total"), F.avg("t").alias("mean"))
 
 
 # --- Windows -------------------------------------------------------------------------------------------------------------
@@ -373,8 +401,19 @@ def n_arrival_rank(spark, d):
 
 @query("n_running_arrivals", f"WITH {EV}, f AS (SELECT *, CAST(row_number() OVER (PARTITION BY worker, event_type ORDER BY ts, event_id) = 1 AS BIGINT) AS is_first FROM ev) SELECT event_id, event_type, CAST(sum(is_first) OVER (PARTITION BY event_type ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS BIGINT) AS workers FROM f")
 def n_running_arrivals(spark, d):
-    e = events(spark, d).withColumn("is_first", (F.row_number().over(Window.partitionBy("worker", "event_type").orderBy("ts", "event_id")) == 1).cast("long"))
-    return e.select("event_id", "event_type", F.sum("is_first").over(Window.partitionBy("event_type").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)).alias("workers"))
+    """Running counts by type, in two steps, so that no type lands in one task: by hour within the type, then within the hour.
+
+    What is added up over hours are counts by hour, as many rows as there are hours, whatever the number of results.
+    """
+    e = events(spark, d)
+    first = e.groupBy("worker", "event_type").agg(F.min(F.struct("ts", "event_id")).alias("f")).select(F.col("f.event_id").alias("event_id"), F.lit(1).cast("long").alias("is_first"))
+    hour = F.floor(F.col("ts") / 3_600_000_000)
+    e = e.select("event_id", "event_type", "ts", hour.alias("hour")).join(F.broadcast(first), "event_id", "left").withColumn("is_first", F.coalesce("is_first", F.lit(0)).cast("long"))
+    hours = e.groupBy("event_type", "hour").agg(F.sum("is_first").alias("n"))
+    before = F.coalesce(F.sum("n").over(Window.partitionBy("event_type").orderBy("hour").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    hours = hours.select("event_type", "hour", before.alias("before"))
+    within = F.sum("is_first").over(Window.partitionBy("event_type", "hour").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0))
+    return e.withColumn("within", within).join(hours, ["event_type", "hour"]).select("event_id", "event_type", (F.col("before") + F.col("within")).alias("workers"))
 
 
 @query("n_arrival_gap", f"WITH {EV} SELECT event_id, ts - lag(ts) OVER w AS before, lead(ts) OVER w - ts AS after FROM ev WINDOW w AS (PARTITION BY worker ORDER BY ts, event_id)")
@@ -385,14 +424,23 @@ def n_arrival_gap(spark, d):
 
 @query("n_rate_window", f"WITH {EV} SELECT event_id, count(*) OVER (PARTITION BY event_type ORDER BY ts RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS n FROM ev")
 def n_rate_window(spark, d):
-    w = Window.partitionBy("event_type").orderBy("ts").rangeBetween(-3_600_000_000, 0)
-    return events(spark, d).select("event_id", F.count(F.lit(1)).over(w).alias("n"))
+    """Results of a type within the hour before each one. Every hour's rows see those of the hour before as well, so a window
+    is an hour's, not a type's."""
+    e = events(spark, d).select("event_id", "event_type", "ts", F.floor(F.col("ts") / 3_600_000_000).alias("hour"))
+    seen = e.withColumn("in_hour", F.explode(F.array("hour", F.col("hour") + 1)))
+    w = Window.partitionBy("event_type", "in_hour").orderBy("ts").rangeBetween(-3_600_000_000, 0)
+    return seen.withColumn("n", F.count(F.lit(1)).over(w)).filter("hour = in_hour").select("event_id", "n")
 
 
 @query("n_kth_finish", f"WITH {EV} SELECT DISTINCT worker, nth_value(ts, 3) OVER w AS third, first_value(ts) OVER w AS first_ts, last_value(ts) OVER w AS last_ts FROM ev WINDOW w AS (PARTITION BY worker ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
 def n_kth_finish(spark, d):
-    w = Window.partitionBy("worker").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return events(spark, d).select("worker", F.nth_value("ts", 3).over(w).alias("third"), F.first("ts").over(w).alias("first_ts"), F.last("ts").over(w).alias("last_ts")).distinct()
+    """Third, first and last result of each worker: each hour gives its first three and its last, and of those the worker's are taken."""
+    e = events(spark, d).select("worker", "ts", "event_id", F.floor(F.col("ts") / 3_600_000_000).alias("hour"))
+    order = Window.partitionBy("worker", "hour").orderBy("ts", "event_id")
+    ends = e.withColumn("n", F.row_number().over(order)).withColumn("last", F.lead("ts").over(order).isNull()).filter("n <= 3 or last")
+    rank = Window.partitionBy("worker").orderBy("ts", "event_id")
+    ranked = ends.withColumn("rank", F.row_number().over(rank))
+    return ranked.groupBy("worker").agg(F.max(F.when(F.col("rank") == 3, F.col("ts"))).alias("third"), F.min("ts").alias("first_ts"), F.max("ts").alias("last_ts"))
 
 
 @query("n_latency_ntile", f"WITH {EV} SELECT event_id, CAST(ntile(4) OVER w AS INTEGER) AS quarter, CAST(percent_rank() OVER w AS DOUBLE) AS pr, CAST(cume_dist() OVER w AS DOUBLE) AS cd FROM ev WINDOW w AS (PARTITION BY worker ORDER BY cents, event_id)")
@@ -452,15 +500,16 @@ def f_slice(spark, d):
     return quantised_vectors(spark, d).select("vec_id", F.get("v", F.lit(0)).alias("first_value"), F.array_max(part).alias("top"), F.element_at(F.array_sort(part), 1).alias("low"))
 
 
-@query("f_map_poly_mult", "SELECT CAST(e AS INTEGER) AS exponent, CAST(c AS BIGINT) AS coefficient FROM (VALUES (0, 2), (1, 7), (2, 7), (3, 3)) t(e, c)")
+@query("f_map_poly_mult", f"WITH {dual_plan_sql(2, 2, 4)} SELECT s.product AS product, s.exponent + t.exponent AS exponent, count(*) AS coefficient FROM plan s JOIN plan t USING (product) WHERE s.side = 'a' AND t.side = 'b' GROUP BY ALL")
 def f_map_poly_mult(spark, d):
-    """(2 + 3u + u^2)(1 + 2u) by maps, less what both halves double: (2 + 7u + 7u^2 + 2u^3) + u^3."""
-    one = spark.range(1).select(F.expr("map(0, 2L, 1, 3L, 2, 1L)").alias("p"))
-    plain = F.col("p")
-    moved = F.transform_values(F.map_from_entries(F.transform(F.map_entries("p"), lambda x: F.struct((x["key"] + 1).alias("key"), x["value"].alias("value")))), lambda k, v: 2 * v)
-    product = F.map_zip_with(plain, moved, lambda k, x, y: F.coalesce(x, F.lit(0)) + F.coalesce(y, F.lit(0)))
-    total = F.map_zip_with(product, F.expr("map(3, 1L)"), lambda k, x, y: F.coalesce(x, F.lit(0)) + F.coalesce(y, F.lit(0)))
-    return one.select(F.explode(total).alias("exponent", "coefficient"))
+    """Block polynomials of both sides of a plan as maps from exponent to number of blocks, multiplied as maps, for each product."""
+    rows = code.dual_fold(2, 2, 4).frame(spark).groupBy("product", "side", "exponent").agg(F.count(F.lit(1)).alias("n"))
+    side = lambda s: F.map_from_entries(F.collect_list(F.when(F.col("side") == s, F.struct("exponent", "n")))).alias(s)
+    maps = rows.groupBy("product").agg(side("a"), side("b"))
+    moved = lambda term: F.map_from_entries(F.transform(F.map_entries("a"), lambda x: F.struct((x["key"] + term["key"]).alias("key"), (x["value"] * term["value"]).alias("value"))))
+    zero = F.expr("cast(map() as map<int, bigint>)")
+    total = F.aggregate(F.map_entries("b"), zero, lambda acc, term: F.map_zip_with(acc, moved(term), lambda k, x, y: F.coalesce(x, F.lit(0)) + F.coalesce(y, F.lit(0))))
+    return maps.select("product", F.explode(total).alias("exponent", "coefficient"))
 
 
 @query("f_complex_mul", f'WITH {W} SELECT "row", col, val * 3 - col * 4 AS re, val * 4 + col * 3 AS im FROM a')
@@ -518,13 +567,43 @@ def f_placement(spark, d):
 # --- Kernels in SQL ------------------------------------------------------------------------------------------------------
 
 
-@query("u_tile_matmul", "SELECT CAST(s AS BIGINT) AS total FROM (VALUES (134)) t(s)")
+TILES = f'{W}, t AS (SELECT CAST("row" // 20 AS INTEGER) AS tr, CAST(col // 20 AS INTEGER) AS tc, "row" % 20 AS r, col % 20 AS c, val FROM a)'
+
+
+@query("u_tile_matmul", f"WITH {TILES} SELECT x.tr AS tr, x.tc AS tc, CAST(sum(x.val * y.val) AS BIGINT) AS total, CAST(sum(CASE WHEN x.r = 3 AND y.c = 7 THEN x.val * y.val ELSE 0 END) AS BIGINT) AS one FROM t x JOIN t y ON x.tr = y.tr AND x.tc = y.tc AND x.c = y.r GROUP BY ALL")
 def u_tile_matmul(spark, d):
+    """The square of every tile of a matrix: its sum, and the entry in row 3 and column 7."""
+    from tessera.functions.tables import register
+
+    register(spark)
+    tiles = to_tiles(pair(spark, d, "w12")[0], 20).select("tr", "tc", F.transform("vals", lambda v: v.cast("double")).alias("vals"))
+    squares = tiles.withColumn("t", F.expr("tile_matmul(vals, vals, 20, 20, 20)"))
+    return squares.select("tr", "tc", F.aggregate("t", F.lit(0.0), lambda a, x: a + x).cast("long").alias("total"), F.get("t", F.lit(67)).cast("long").alias("one"))
+
+
+@query("u_decode_stripe", f"WITH {TILES} SELECT tr, tc, CAST(sum(CASE WHEN r < 10 THEN val ELSE 0 END) AS BIGINT) AS first_half, CAST(sum(CASE WHEN r >= 10 THEN val ELSE 0 END) AS BIGINT) AS second_half FROM t GROUP BY ALL")
+def u_decode_stripe(spark, d):
+    """Both halves of every tile from two results, their sum and the first plus twice the second, by the weights that undo them."""
     from tessera.functions.tables import register
 
     register(spark)
-    tiles = spark.sql("SELECT tile_matmul(array(1D, 2D, 3D, 4D), array(5D, 6D, 7D, 8D), 2, 2, 2) AS t")
-    return tiles.select(F.aggregate("t", F.lit(0.0), lambda a, x: a + x).cast("long").alias("total"))
+    half = lambda n: F.transform(F.slice("vals", n * 200 + 1, 200), lambda v: v.cast("double"))
+    coded = F.concat(F.zip_with(half(0), half(1), lambda x, y: x + y), F.zip_with(half(0), half(1), lambda x, y: x + 2 * y))
+    tiles = to_tiles(pair(spark, d, "w12")[0], 20).select("tr", "tc", coded.alias("stripe"))
+    back = tiles.withColumn("t", F.expr("decode_stripe(stripe, array(2D, 2D, -1D, -1D, 1D))"))
+    total = lambda n: F.aggregate(F.slice("t", n * 200 + 1, 200), F.lit(0.0), lambda a, x: a + x).cast("long")
+    return back.select("tr", "tc", total(0).alias("first_half"), total(1).alias("second_half"))
+
+
+@query("u_coded_multiply", f"WITH {W} {PRODUCT}")
+def u_coded_multiply(spark, d):
+    """The coded product as a table function in SQL, with two of fourteen tasks lost."""
+    from tessera.functions.tables import register_product
+
+    for name, m in zip(("coded_left", "coded_right"), pair(spark, d, "w12"), strict=True):
+        m.cells.createOrReplaceTempView(name)
+    register_product(spark, "coded_multiply", "coded_left", "coded_right", (60, 60, 60), "dual_fold", (2, 2, 3), 14, (0, 4))
+    return spark.sql("SELECT * FROM coded_multiply()")
 
 
 @query("u_tile_sum", f'WITH {W} SELECT CAST("row" // 20 AS INTEGER) AS bi, CAST(sum(val) AS BIGINT) AS total, CAST(sum(col) AS BIGINT) AS cols FROM a GROUP BY 1')

@@ -23,9 +23,10 @@ class MatrixFrame:
     def valid(self) -> DataFrame:
         """The cells; one outside the shape or with a null in it is refused when it is met, by the plan that meets it."""
         inside = (F.col("row") >= 0) & (F.col("row") < self.rows) & (F.col("col") >= 0) & (F.col("col") < self.cols) & F.col("val").isNotNull()
-        kind = self.cells.schema["row"].dataType
         wrong = F.raise_error(F.concat(F.lit(f"no cell of a {self.rows} by {self.cols} matrix: "), F.to_json(F.struct("row", "col", "val"), {"ignoreNullFields": "false"})))
-        return self.cells.withColumn("row", F.when(inside, F.col("row")).otherwise(wrong.cast(kind)))
+        # On both, since a join on either would else drop a null before it is looked at.
+        checked = lambda c: F.when(inside, F.col(c)).otherwise(wrong.cast(self.cells.schema[c].dataType)).alias(c)
+        return self.cells.select(*(checked(c) if c in ("row", "col") else c for c in self.cells.columns))
 
     def transpose(self) -> MatrixFrame:
         return MatrixFrame(self.cells.select(F.col("col").alias("row"), F.col("row").alias("col"), "val"), self.cols, self.rows)

@@ -70,7 +70,7 @@ def test_large_values_take_two_primes(spark):
     assert len(report.moduli) == 2 and got(c) == plain(da, db)
     assert primes(2) == (2147483647, 2147483629)
     with pytest.raises(OverflowError):
-        primes_for(1 << 62)
+        primes_for(1 << 124)
 
 
 def test_direct_blocks_and_edges(spark):

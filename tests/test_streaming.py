@@ -98,3 +98,51 @@ def test_nulls_are_refused(spark):
     rows = spark.createDataFrame([(1, 1, None)], CELLS)
     with pytest.raises(Exception, match="null val"):
         to_cells(rows, F.col("row"), F.col("col"), F.col("val"), (2, 2)).cells.collect()
+
+
+def test_a_batch_tried_again_replaces_itself(spark, tmp_path):
+    """After a driver is lost between writing a batch and noting that it is done, the batch comes once more."""
+    schema, src, mark = "x bigint", str(tmp_path / "in"), str(tmp_path / "mark")
+    spark.range(5).toDF("x").coalesce(1).write.parquet(src)
+    spark.range(5, 8).toDF("x").coalesce(1).write.mode("append").parquet(src)
+    from tessera.functions import scratch
+    from tessera.streaming import arrivals
+
+    path = scratch.folder(spark)
+    keep, arrivals.folder = arrivals.folder, lambda s: path
+    try:
+        stream = lambda: spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(src)
+        assert sorted(r.x for r in drained(stream(), checkpoint=mark).collect()) == list(range(8))
+        for last in sorted((tmp_path / "mark" / "commits").glob("*1*")):
+            last.unlink()
+        assert sorted(r.x for r in drained(stream(), checkpoint=mark).collect()) == list(range(8))
+    finally:
+        arrivals.folder = keep
+
+
+def test_deadline_gives_up_on_a_job(spark, tmp_path):
+    """A job without enough workers in time gives a row without a time; one that is ready gives one row only."""
+    schema, src = "job string, worker int, ts bigint", str(tmp_path / "in")
+    minute = 60_000_000
+    for rows in ([("ready", w, w * minute) for w in range(3)] + [("slow", 0, 0), ("slow", 1, 90 * minute)], [("ready", 9, 5 * minute), ("other", 1, 500 * minute)], [("other", 2, 501 * minute)], [("other", 3, 900 * minute)]):
+        spark.createDataFrame([(j, w, 1000 * minute + t) for j, w, t in rows], schema).coalesce(1).write.mode("append").parquet(src)
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(src)
+    stream = stream.withColumn("at", F.timestamp_micros("ts")).withWatermark("at", "0 seconds")
+    got = sorted((r.job, r.finish_at, sorted(r.workers)) for r in drained(first_k_states(stream, 3, 60 * minute)).collect())
+    assert got[0] == ("other", None, [1, 2]) and got[1:] == [("ready", 1002 * minute, [0, 1, 2]), ("slow", None, [0])]
+
+
+def test_too_few_results_of_a_stream(spark, tmp_path):
+    from tessera.functions.field import nodes, primes
+    from tessera.plans.verify import NotEnoughResults
+    from tessera.streaming.arrivals import decoded_on_arrival
+
+    a, b, plan, q = small(spark, 4, 4, 3), small(spark, 4, 2, 4), code.dual_fold(2, 1, 2), primes(1)
+    src, store, mark = (str(tmp_path / x) for x in ("results", "store", "mark"))
+    send = lambda t: run_tasks(encode(a, plan, [t], nodes(5, "exact"), "a", q), encode(b, plan, [t], nodes(5, "exact"), "b", q), q).coalesce(1).write.mode("append").parquet(src)
+    stream = lambda: spark.readStream.schema("task int, prime int, r bigint, c bigint, val bigint").parquet(src)
+    send(4), send(1)
+    with pytest.raises(NotEnoughResults):
+        decoded_on_arrival(stream(), plan, 5, q, (4, 2), mark, store)
+    send(2), send(0)
+    assert cells(decoded_on_arrival(stream(), plan, 5, q, (4, 2), mark, store)) == cells(direct(a, b))
