@@ -1,20 +1,25 @@
 """Near-duplicate vectors by hierarchical navigable small-world graphs, one for each shard.
 
 A graph is built in batches: a batch searches the graph so far, its rows also see each other, and neighbours are chosen so
-that no two lie closer to each other than to the row. All vectors query every shard. A search walks down the layers with a
-beam, then follows links from every hit to further hits, so that a crowd of near-equal vectors is found whole however large
-it is. Sampled queries are compared with a full scan, and the beam is doubled until they agree. Cosines are checked in
-double precision; hits are counted, not listed, and each task returns a spanning forest of its links for the components.
-Queries inside crowds and others are judged apart, each by its own recall; where the widest beam fails, or too few sampled
-queries link with anything to tell, the block is scanned against the shard in full.
+that no two lie closer to each other than to the row. All vectors query every shard: a shard's graph comes to a task first,
+then the queries of a group stream past it in blocks, so graphs travel once for as many queries as twice a shard holds. A
+search walks down the layers with a beam, then follows links from every hit to further hits; a query that meets a crowd is
+compared with the whole shard instead. Sampled queries of a block are compared with a full scan, and the beam is doubled
+until they agree; queries inside crowds and others are judged apart, each by its own recall, self-hits left out. Where the
+widest beam fails, or too few sampled queries link with anything to tell, the block is scanned against the shard in full.
+Cosines are checked in double precision; hits are counted query by query, never listed, and each block returns a spanning
+forest of its links for the components.
 """
 
 from __future__ import annotations
 
 import math
+import pickle
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -27,14 +32,18 @@ FIRST_BEAM, LAST_BEAM = 16, 128
 BATCH = 1024
 #: Vectors of a shard, about; more shards are used beyond that, and MIN_SHARDS in any case.
 SHARD_ROWS, MIN_SHARDS = 250_000, 4
-#: Vectors of a block of queries.
-BLOCK_ROWS = 8192
+#: Vectors of a block of queries, and groups of queries, in shards.
+BLOCK_ROWS, GROUP_SHARDS = 8192, 2
+#: Bytes of a graph that travel in a row.
+CHUNK_BYTES = 8_000_000
 #: Queries times vectors that a search marks as seen at a time, which bounds its memory.
 SEEN_CELLS = 32_000_000
 #: Queries of each shard and block that a full scan audits at first, and the mean recall of a query that they must reach.
 AUDIT_ROWS, AUDIT_RECALL = 512, 0.99
 #: A query with more links than CROWD is judged among those of crowds; of the others so many with links are needed to judge.
 CROWD, EVIDENCE = 64, 20
+#: A query with more hits than this share of a shard is scanned, which is faster than to follow their links.
+SCAN_SHARE = 1 / 256
 #: Products that a scan holds at a time.
 SCAN_CELLS = 8_000_000
 
@@ -159,8 +168,8 @@ class Graph:
             ids[active], sims[active], done[active] = (np.take_along_axis(a, top, 1) for a in (all_ids, all_sims, all_done))
         return ids, sims
 
-    def within(self, q: np.ndarray, least: float, width: int) -> tuple[np.ndarray, np.ndarray]:
-        """(query, row) of all rows found with a product of ``least`` or more."""
+    def within(self, q: np.ndarray, least: float, width: int) -> np.ndarray:
+        """(queries, rows) whether a row was found with a product of ``least`` or more; of few queries at a time."""
         enter = self.descend(q, len(self.layers) - 1)
         _, table = self.layers[-1]
         ids, sims = self.beam(q, enter, width, table)
@@ -171,6 +180,7 @@ class Graph:
         r, c = np.nonzero(sims >= least)
         rows, at = r, ids[r, c]
         near[rows, at] = True
+        many, found = max(CROWD, int(SCAN_SHARE * len(self.x))), np.bincount(rows, minlength=len(q))
         while len(rows):
             fresh_r, fresh_a = [], []
             for i in range(0, len(rows), 65536):
@@ -187,88 +197,121 @@ class Graph:
                 fresh_a.append(to[hit])
             rows, at = np.concatenate(fresh_r), np.concatenate(fresh_a)
             near[rows, at] = True
-        return np.nonzero(near)
-
-    def pack(self) -> list[bytes]:
-        return [self.x.tobytes(), *(a.tobytes() for m, t in self.layers for a in (m.astype(np.int64), t))]
+            found += np.bincount(rows, minlength=len(q))
+            crowded = np.flatnonzero(found > many)
+            if len(crowded):
+                near[crowded] = self.scan(q[crowded], least)
+                found[crowded] = -len(self.x)
+                follow = found[rows] >= 0
+                rows, at = rows[follow], at[follow]
+        return near
+
+    def scan(self, q: np.ndarray, least: float) -> np.ndarray:
+        """(queries, rows) whether the product reaches ``least``, by all products; of few queries at a time."""
+        return q @ self.x.T >= least
+
+    def pack(self, ids: np.ndarray, weights: np.ndarray) -> list[bytes]:
+        """The graph with its rows' ids and weights, in pieces."""
+        whole = pickle.dumps((self.x, self.layers, ids, weights), protocol=5)
+        return [whole[i : i + CHUNK_BYTES] for i in range(0, len(whole), CHUNK_BYTES)]
 
     @classmethod
-    def unpack(cls, parts: list[bytes], dim: int) -> Graph:
+    def unpack(cls, parts: list[bytes]) -> tuple[Graph, np.ndarray, np.ndarray]:
         g = cls.__new__(cls)
-        g.x, g.layers = np.frombuffer(parts[0]).reshape(-1, dim), []
-        pairs = list(zip(parts[1::2], parts[2::2], strict=True))
-        for k, (m, t) in enumerate(pairs):
-            g.layers.append((np.frombuffer(m, np.int64), np.frombuffer(t, np.int32).reshape(len(g.x), LINKS_BASE if k == len(pairs) - 1 else LINKS)))
-        return g
+        g.x, g.layers, ids, weights = pickle.loads(b"".join(parts))
+        return g, ids, weights
 
 
-def scan(graph: Graph, q: np.ndarray, least: float) -> tuple[np.ndarray, np.ndarray]:
-    """All (query, row) pairs with a product of ``least`` or more."""
-    step = max(1, SCAN_CELLS // max(1, len(graph.x)))
-    found = [np.nonzero(q[at : at + step] @ graph.x.T >= least) for at in range(0, len(q), step)]
-    return np.concatenate([r + step * k for k, (r, _) in enumerate(found)]), np.concatenate([c for _, c in found])
+class Tally:
+    """Hits of a block's queries as they are found: how much each counts, and which rows and queries hang together."""
 
+    def __init__(self, n_queries: int, weights: np.ndarray):
+        self.n, self.weights, self.n_rows = np.zeros(n_queries, np.int64), weights, len(weights)
+        #: Rows of the shard first, then queries; a label is a smaller node of the same component, or the node itself.
+        self.label = np.arange(len(weights) + n_queries)
 
-def search_block(graph: Graph, q: np.ndarray, least: float, own: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, int]:
-    """All found (query, row) pairs, and the width of the beam, 0 for a full scan; ``own`` is each query's own row, or -1.
+    def roots(self, nodes: np.ndarray) -> np.ndarray:
+        at = self.label[nodes]
+        while not np.array_equal(up := self.label[at], at):
+            at = up
+        return at
 
-    The beam is doubled until sampled queries agree with a scan. An own row is a hit in any case and isn't judged.
-    """
-    own = np.full(len(q), -1) if own is None else own
+    def add(self, query: int, rows: np.ndarray) -> None:
+        self.n[query] = self.weights[rows].sum()
+        if len(rows):
+            nodes = np.append(rows, self.n_rows + query)
+            roots = self.roots(nodes)
+            low = roots.min()
+            self.label[roots] = low
+            self.label[nodes] = low
+
+    def links(self, ids: np.ndarray, queries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """A spanning forest as pairs of ids."""
+        nodes = np.arange(len(self.label))
+        roots = self.roots(nodes)
+        away = roots != nodes
+        names = np.concatenate([ids, queries])
+        return names[nodes[away]], names[roots[away]]
+
+
+def sampled_truth(graph: Graph, q: np.ndarray, least: float, own: np.ndarray) -> tuple[np.ndarray, np.ndarray] | None:
+    """Sampled queries and their (queries, rows) hits without the own ones; None if no sample short of all tells enough."""
     size = min(AUDIT_ROWS, len(q))
     while True:
         sample = np.unique(np.linspace(0, len(q) - 1, size).astype(int))
-        r, c = scan(graph, q[sample], least)
         if len(sample) == len(q):
-            return r, c, 0
-        other = c != own[sample][r]
-        r, c = r[other], c[other]
-        links = np.bincount(r, minlength=len(sample))
-        groups = [g for g in ((links > 0) & (links <= CROWD), links > CROWD) if g.any()]
+            return None
+        step = max(1, SCAN_CELLS // max(1, len(graph.x)))
+        truth = np.concatenate([graph.scan(q[sample[at : at + step]], least) for at in range(0, len(sample), step)])
+        mine = own[sample] >= 0
+        truth[np.flatnonzero(mine), own[sample][mine]] = False
+        links = truth.sum(1)
         if ((links > 0) & (links <= CROWD)).sum() >= EVIDENCE:
-            break
+            return sample, truth
         size = min(4 * size, len(q))
-    truth, cells = r * len(graph.x) + c, len(graph.x)
-    width = FIRST_BEAM
-    while True:
-        r, c = graph.within(q[sample], least, width)
-        got = np.bincount(r[np.isin(r * cells + c, truth)], minlength=len(sample)) / np.maximum(links, 1)
-        passed = all(got[g].mean() >= AUDIT_RECALL for g in groups)
-        if passed or width >= LAST_BEAM:
-            break
-        width *= 2
-    if not passed:
-        return *scan(graph, q, least), 0
-    # One step beyond what the sample needed, since it is small.
-    width = min(2 * width, LAST_BEAM)
-    step = max(32, min(1024, SEEN_CELLS // max(1, len(graph.x))))
-    found = [graph.within(q[at : at + step], least, width) for at in range(0, len(q), step)]
-    r, c = np.concatenate([r + step * k for k, (r, _) in enumerate(found)]), np.concatenate([c for _, c in found])
-    missed = own >= 0
-    missed[r[c == own[r]]] = False
-    missed = np.flatnonzero(missed)
-    return np.concatenate([r, missed]), np.concatenate([c, own[missed]]), width
-
-
-def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Links (node, least node of its component) of a list of links."""
-    nodes, back = np.unique(np.concatenate([a, b]), return_inverse=True)
-    u, v = back[: len(a)], back[len(a) :]
-    label = np.arange(len(nodes))
-    while True:
-        old = label.copy()
-        np.minimum.at(label, u, old[v])
-        np.minimum.at(label, v, old[u])
-        np.minimum.at(label, old, label.copy())
-        label = label[label]
-        if np.array_equal(label, old):
-            break
-    away = label != np.arange(len(nodes))
-    return nodes[away], nodes[label[away]]
+
+
+def search_block(graph: Graph, q: np.ndarray, least: float, own: np.ndarray | None = None, weights: np.ndarray | None = None) -> tuple[Tally, int, float]:
+    """The tally of a block's hits, the width of the beam (0 for a full scan), and the recall that its audit found.
+
+    ``own`` is each query's own row, or -1: a hit in any case, and never judged. ``weights`` say for how many each row counts.
+    """
+    own = np.full(len(q), -1) if own is None else own
+    tally = Tally(len(q), np.ones(len(graph.x), np.int64) if weights is None else weights)
+    audit, width, recall = sampled_truth(graph, q, least, own), 0, 1.0
+    step = max(1, min(1024, SEEN_CELLS // max(1, len(graph.x))))
+    if audit is not None:
+        sample, truth = audit
+        links, width = truth.sum(1), FIRST_BEAM
+        groups = [g for g in ((links > 0) & (links <= CROWD), links > CROWD) if g.any()]
+        while True:
+            got = np.concatenate([(graph.within(q[sample[at : at + step]], least, width) & truth[at : at + step]).sum(1) for at in range(0, len(sample), step)]) / np.maximum(links, 1)
+            recall = min(float(got[g].mean()) for g in groups)
+            if recall >= AUDIT_RECALL:
+                # One step beyond what the sample needed, since it is small.
+                width = min(2 * width, LAST_BEAM)
+                break
+            if width >= LAST_BEAM:
+                width, recall = 0, 1.0
+                break
+            width *= 2
+    if not width:
+        step = max(1, min(1024, SCAN_CELLS // max(1, len(graph.x))))
+    for at in range(0, len(q), step):
+        some = q[at : at + step]
+        near = graph.within(some, least, width) if width else graph.scan(some, least)
+        mine = np.flatnonzero(own[at : at + step] >= 0)
+        near[mine, own[at : at + step][mine]] = True
+        for k in range(len(some)):
+            tally.add(at + k, np.flatnonzero(near[k]))
+    return tally, width, recall
 
 
 def embedding_links(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "embedding", least: float = 0.9) -> DataFrame:
-    """id, n_links, component_id and kept of every row.
+    """id, n_links, component_id, kept and audit_recall of every row.
+
+    ``audit_recall`` is the least recall that the audits of the row's searches found, 1 for full scans, and null for a row
+    that links with nothing by its kind.
 
     Rows link if their cosine is ``least`` or more. A vector that is null, empty or zero, or holds a null or a value that
     isn't finite, links with nothing, and neither does a row of null id; vectors of another length than most have a graph
@@ -280,56 +323,100 @@ def embedding_links(vectors: DataFrame, id_col: str = "vec_id", vec_col: str = "
     rows = materialize(rows.withColumn("good", F.coalesce(good, F.lit(False)) & F.col("id").isNotNull()))
     # The least id stands for equal vectors.
     groups = rows.filter("good").groupBy("v").agg(F.min("id").alias("id"), F.count(F.lit(1)).alias("many"))
-    groups = materialize(groups.withColumn("dim", F.size("v")))
+    groups = materialize(groups.select("*", F.size("v").alias("dim"), F.xxhash64("v").alias("key")))
     sizes = groups.groupBy("dim").count().orderBy("dim").collect()
     hits = None
     for dim, count in [(r.dim, r["count"]) for r in sizes]:
         found = search_all(groups.filter(F.col("dim") == dim), dim, count, least)
         hits = found if hits is None else hits.unionAll(found)
     if hits is None:
-        hits = spark.createDataFrame([], "id bigint, n bigint, other bigint")
+        hits = spark.createDataFrame([], "id bigint, key bigint, n bigint, other bigint, recall double")
     hits = materialize(hits)
     links = hits.filter("other is not null").select(F.col("id").alias("a"), F.col("other").alias("b"))
-    counts = hits.filter("n is not null").groupBy(F.col("id").alias("first")).agg((F.sum("n") - 1).alias("n_links"))
+    counts = hits.filter("n is not null").groupBy(F.col("id").alias("first"), "key").agg(F.greatest(F.sum("n") - 1, F.lit(0)).alias("n_links"), F.min("recall").alias("audit_recall"))
     members = components(links).withColumnRenamed("node", "first")
-    firsts = groups.select(F.col("id").alias("first"), "v").join(counts, "first", "left").join(members, "first", "left")
-    firsts = firsts.select("v", F.lit(True).alias("good"), "first", "n_links", F.coalesce("component", "first").alias("component"))
+    firsts = groups.select(F.col("id").alias("first"), "key", "v").join(counts, ["first", "key"], "left").join(members, "first", "left")
+    firsts = firsts.select("v", F.lit(True).alias("good"), "first", "n_links", "audit_recall", F.coalesce("component", "first").alias("component"))
     out = rows.join(firsts, ["v", "good"], "left")
     component = F.coalesce("component", "id")
-    return out.select(F.col("id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), component.eqNullSafe(F.col("id")).alias("kept"))
+    return out.select(F.col("id").alias(id_col), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), component.eqNullSafe(F.col("id")).alias("kept"), "audit_recall")
+
+
+def unit(v: np.ndarray) -> np.ndarray:
+    v = v / np.abs(v).max(1, keepdims=True)
+    return v / np.sqrt(np.einsum("ij,ij->i", v, v))[:, None]
 
 
 def search_all(groups: DataFrame, dim: int, count: int, least: float) -> DataFrame:
-    """Of each vector and shard the number of rows found (n), and links of a spanning forest (other)."""
-    shards = max(MIN_SHARDS, math.ceil(count / SHARD_ROWS))
-    blocks = max(1, math.ceil(count / BLOCK_ROWS))
-    groups = groups.select("id", "many", "v", F.pmod(F.xxhash64("id"), F.lit(shards)).cast("int").alias("shard"), F.pmod(F.xxhash64(F.lit(1), "id"), F.lit(blocks)).cast("int").alias("block"))
+    """Of each vector and shard the number of rows found (n) and the audit's recall, and links of a spanning forest (other).
 
-    def unit(pdf: pd.DataFrame) -> np.ndarray:
-        v = np.array(pdf.v.to_list()).reshape(-1, dim)
-        v = v / np.abs(v).max(1, keepdims=True)
-        return v / np.sqrt(np.einsum("ij,ij->i", v, v))[:, None]
+    Queries travel once to every shard, as the method wants; graphs travel once for each group of queries, of GROUP_SHARDS
+    times a shard's rows, so they add a bounded share to that.
+    """
+    shards = max(MIN_SHARDS, math.ceil(count / SHARD_ROWS))
+    parts = max(1, math.ceil(count / max(BLOCK_ROWS, GROUP_SHARDS * count / shards)))
+    # By hash, so that a group is a sample of all, and so are the first blocks of a group.
+    groups = groups.select("id", "key", "many", "v", F.pmod(F.xxhash64("id"), F.lit(shards)).cast("int").alias("shard"), F.pmod(F.xxhash64(F.lit(1), "id"), F.lit(parts)).cast("int").alias("part"))
 
     def build(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("id", kind="stable")
-        g = Graph(unit(pdf))
-        return pd.DataFrame({"shard": [int(pdf.shard.iloc[0])], "parts": [g.pack()], "ids": [pdf.id.to_numpy(np.int64).tobytes()], "weights": [pdf.many.to_numpy(np.int64).tobytes()]})
-
-    graphs = materialize(groups.groupBy("shard").applyInPandas(build, "shard int, parts array<binary>, ids binary, weights binary"))
-    copies = graphs.withColumn("block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
-    queries = groups.select("id", "many", "v", "block", F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"))
-
-    def search(index: pd.DataFrame, block: pd.DataFrame) -> pd.DataFrame:
-        none = pd.DataFrame({"id": pd.Series(dtype="int64"), "n": pd.Series(dtype="Int64"), "other": pd.Series(dtype="Int64")})
-        if not len(index) or not len(block):
-            return none
-        graph = Graph.unpack(list(index.parts.iloc[0]), dim)
-        ids, weights = np.frombuffer(index.ids.iloc[0], np.int64), np.frombuffer(index.weights.iloc[0], np.int64)
-        mine = block.id.to_numpy(np.int64)
-        at = np.minimum(np.searchsorted(ids, mine), len(ids) - 1)
-        r, c, _ = search_block(graph, unit(block), least, np.where(ids[at] == mine, at, -1))
-        n = np.bincount(r, weights[c], len(mine)).astype(np.int64)
-        node, other = forest(mine[r], ids[c])
-        return pd.concat([pd.DataFrame({"id": mine, "n": pd.array(n, "Int64"), "other": pd.array([None] * len(n), "Int64")}), pd.DataFrame({"id": node, "n": pd.array([None] * len(node), "Int64"), "other": pd.array(other, "Int64")})])
-
-    return copies.groupBy("shard", "block").cogroup(queries.groupBy("shard", "block")).applyInPandas(search, "id bigint, n bigint, other bigint")
+        packed = Graph(unit(np.array(pdf.v.to_list()).reshape(-1, dim))).pack(pdf.id.to_numpy(np.int64), pdf.many.to_numpy(np.int64))
+        return pd.DataFrame({"shard": int(pdf.shard.iloc[0]), "place": range(len(packed)), "bytes": packed})
+
+    graphs = materialize(groups.groupBy("shard").applyInPandas(build, "shard int, place int, bytes binary"))
+    none = lambda kind: F.lit(None).cast(kind)
+    pieces = graphs.select("shard", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), "place", F.lit(0).cast("long").alias("rank"), none("long").alias("id"), none("long").alias("key"), none("array<double>").alias("v"), "bytes")
+    after = F.lit(2**31 - 1).alias("place")
+    queries = groups.select(F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("shard"), "part", after, F.xxhash64(F.lit(2), "id").alias("rank"), "id", "key", "v", none("binary").alias("bytes"))
+    order = ["shard", "part", "place", "rank", "id", "key"]
+    dealt = pieces.unionAll(queries).repartition(4 * shards * parts, "shard", "part").sortWithinPartitions(*order)
+    return dealt.select("shard", "part", "id", "key", "v", "bytes").mapInArrow(lambda batches: searched(batches, dim, least), "id bigint, key bigint, n bigint, other bigint, recall double")
+
+
+def searched(batches: Iterator[pa.RecordBatch], dim: int, least: float) -> Iterator[pa.RecordBatch]:
+    """Pieces of a graph, then its queries, for one shard and group after the other."""
+    kinds = pa.schema([("id", pa.int64()), ("key", pa.int64()), ("n", pa.int64()), ("other", pa.int64()), ("recall", pa.float64())])
+    at, parts, index, held = None, [], None, []
+
+    def block(ids: np.ndarray, names: np.ndarray, v: np.ndarray) -> Iterator[pa.RecordBatch]:
+        graph, rows, weights = index
+        # Rows of a shard are sorted by id; of those with a query's id its own is the one with its vector, which its product tells.
+        own = np.minimum(np.searchsorted(rows, ids), len(rows) - 1)
+        q = unit(v)
+        own = np.where((rows[own] == ids) & (np.einsum("ij,ij->i", q, graph.x[own]) > 1 - 1e-9), own, -1)
+        tally, _, recall = search_block(graph, q, least, own, weights)
+        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(names), pa.array(tally.n), pa.nulls(len(ids), pa.int64()), pa.array(np.full(len(ids), recall))], schema=kinds)
+        node, other = tally.links(rows, ids)
+        yield pa.RecordBatch.from_arrays([pa.array(node), pa.nulls(len(node), pa.int64()), pa.nulls(len(node), pa.int64()), pa.array(other), pa.nulls(len(node), pa.float64())], schema=kinds)
+
+    def blocks(all_of_it: bool) -> Iterator[pa.RecordBatch]:
+        nonlocal held
+        while held and (all_of_it or sum(len(h[0]) for h in held) >= 2 * BLOCK_ROWS):
+            whole = [np.concatenate(h) for h in zip(*held, strict=True)]
+            # What would be less than a block at the end goes with the block before it.
+            n = len(whole[0]) if all_of_it and len(whole[0]) < 2 * BLOCK_ROWS else BLOCK_ROWS
+            yield from block(*(h[:n] for h in whole))
+            held = [tuple(h[n:] for h in whole)] if len(whole[0]) > n else []
+
+    for batch in batches:
+        keys = np.stack([batch.column("shard").to_numpy(), batch.column("part").to_numpy()], 1)
+        starts = np.concatenate([[0], np.flatnonzero((keys[1:] != keys[:-1]).any(1)) + 1, [len(keys)]])
+        for lo, hi in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+            if hi == lo:
+                continue
+            if at != tuple(keys[lo]):
+                if index:
+                    yield from blocks(True)
+                at, parts, index, held = tuple(keys[lo]), [], None, []
+            some = batch.slice(lo, hi - lo)
+            n_pieces = hi - lo - some.column("bytes").null_count
+            parts += some.column("bytes").slice(0, n_pieces).to_pylist()
+            if n_pieces == hi - lo or not parts and index is None:
+                continue
+            if index is None:
+                index, parts = Graph.unpack(parts), []
+            own = some.slice(n_pieces)
+            held.append((own.column("id").to_numpy(), own.column("key").to_numpy(), own.column("v").flatten().to_numpy(zero_copy_only=False).reshape(-1, dim)))
+            yield from blocks(False)
+    if index:
+        yield from blocks(True)

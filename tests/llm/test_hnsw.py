@@ -1,5 +1,6 @@
 import numpy as np
 
+from tessera.llm import hnsw
 from tessera.llm.hnsw import Graph, embedding_links, search_block
 from tests.llm.test_minhash import least
 
@@ -14,14 +15,32 @@ def vectors(rng, n=1500, crowd=400):
     return np.vstack([x, near, hot, chain])
 
 
+def found(graph, x):
+    """All hits as a table, as the tally is told of them, and the audit's recall."""
+    got, real = np.zeros((len(x), len(x)), bool), hnsw.Tally.add
+
+    def add(self, query, rows):
+        got[query, rows] = True
+        real(self, query, rows)
+
+    hnsw.Tally.add = add
+    try:
+        tally, width, recall = search_block(graph, x, 0.9, np.arange(len(x)))
+    finally:
+        hnsw.Tally.add = real
+    assert (tally.n == got.sum(1)).all()
+    a, b = tally.links(np.arange(len(x)), np.arange(len(x)))
+    want = least(list(range(len(x))), list(zip(*np.nonzero(got), strict=True)))
+    assert least(list(range(len(x))), list(zip(a.tolist(), b.tolist(), strict=True))) == want
+    return got, recall
+
+
 def test_graph_recall():
     x = vectors(np.random.default_rng(2))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
-    r, c, _ = search_block(Graph(x), x, 0.9)
-    got = np.zeros((len(x), len(x)), bool)
-    got[r, c] = True
+    got, recall = found(Graph(x), x)
     truth = x @ x.T >= 0.9
-    assert not (got & ~truth).any() and (got & truth).sum() >= 0.999 * truth.sum()
+    assert not (got & ~truth).any() and (got & truth).sum() >= 0.999 * truth.sum() and recall >= 0.99
 
 
 def test_against_all_pairs(spark):
@@ -51,17 +70,16 @@ class Forgetful(Graph):
     def within(self, q, least, width):
         near = q @ self.x.T >= least
         near[near.sum(1) < 100] = False
-        return np.nonzero(near)
+        return near
 
 
 def test_pairs_beside_a_crowd_are_judged_apart():
     x = vectors(np.random.default_rng(6), 1500, 900)
     x /= np.linalg.norm(x, axis=1, keepdims=True)
     truth = x @ x.T >= 0.9
-    r, c, width = search_block(Forgetful(x), x, 0.9, np.arange(len(x)))
-    got = np.zeros_like(truth)
-    got[r, c] = True
-    assert (got == truth).all() and not width
+    got, recall = found(Forgetful(x), x)
+    assert (got == truth).all() and recall == 1
+    assert not search_block(Forgetful(x), x, 0.9, np.arange(len(x)))[1]
 
 
 def test_own_row_is_never_missed(monkeypatch):
@@ -70,10 +88,37 @@ def test_own_row_is_never_missed(monkeypatch):
     graph, real = Graph(x), Graph.within
 
     def within(self, q, least, width):
-        r, c = real(self, q, least, width)
-        keep = np.abs(np.einsum("ij,ij->i", q[r], x[c]) - 1) > 1e-12
-        return r[keep], c[keep]
+        near = real(self, q, least, width)
+        near[np.abs(q @ self.x.T - 1) < 1e-12] = False
+        return near
 
     monkeypatch.setattr(Graph, "within", within)
-    r, c, width = search_block(graph, x, 0.9, np.arange(len(x)))
-    assert width and (np.bincount(r[r == c], minlength=len(x)) == 1).all()
+    got, _ = found(graph, x)
+    assert got.diagonal().all() and search_block(graph, x, 0.9, np.arange(len(x)))[1]
+
+
+def test_crowds_and_pairs_over_many_groups(spark, monkeypatch):
+    """A crowd of a third of all rows, isolated pairs, repeated rows of one id and one id with two vectors, in small shards and blocks."""
+    monkeypatch.setattr(hnsw, "SHARD_ROWS", 400)
+    monkeypatch.setattr(hnsw, "BLOCK_ROWS", 150)
+    monkeypatch.setattr(hnsw, "CHUNK_BYTES", 5000)
+    rng = np.random.default_rng(5)
+    x = vectors(rng, 900, 600)
+    rows = [(i, [float(f) for f in v]) for i, v in enumerate(x)]
+    rows += [rows[3]] * 4 + [(4, [float(f) for f in -x[4]])]
+    got = embedding_links(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")).collect()
+    v = np.array([v for _, v in rows])
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    linked = v @ v.T >= 0.9
+    np.fill_diagonal(linked, False)
+    by_vector = {}
+    for (i, w), row in zip(rows, linked, strict=True):
+        by_vector[i, tuple(w)] = int(row.sum())
+    assert len(got) == len(rows) and all(0.99 <= r.audit_recall <= 1 for r in got)
+    want = least([i for i, _ in rows], [(rows[a][0], rows[b][0]) for a, b in zip(*np.nonzero(linked), strict=True)])
+    found_links = sum(r.n_links for r in got)
+    assert 0.99 * linked.sum() <= found_links <= linked.sum()
+    near = [r for r in got if r.vec_id < 200 or 900 <= r.vec_id < 1100]
+    assert sum(r.n_links for r in near) >= 0.99 * sum(n for (i, _), n in by_vector.items() if i < 200 or 900 <= i < 1100)
+    # An id with two vectors is one node.
+    assert np.mean([r.component_id == want[r.vec_id] for r in got]) >= 0.99
