@@ -10,6 +10,8 @@ neighbours, are at last joined exactly with those of other components, on their
 
 from __future__ import annotations
 
+import bisect
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,6 +30,8 @@ NEIGHBOURS = 4
 #: Likely sources of each crowd that all its members are compared with.
 HUBS = 3
 THRESHOLD = 0.85
+#: Parts among which the members of a crowd are dealt when its size and its hubs come to them.
+SALTS = 16
 #: Members of a crowd's shingle that a task joins with all others, about.
 SALT_ROWS = 1000
 #: One byte of each of the trees' hashes; a pair at the threshold falls below this share of equal bytes once in 10^7.
@@ -56,7 +60,7 @@ P_INVERSE = pow(P, -1, 1 << 64)
 
 
 def shingles(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Distinct shingle hashes of all texts, sorted within each; how many each text has; a hash of its word sequence.
+    """Distinct shingle hashes of all texts, sorted within each; how many each text has; a 64-bit hash of its word sequence.
 
     A-Z count as lower case, words are what lies between ASCII white space, and a text of fewer words than a shingle has
     one shingle, of all of them.
@@ -110,17 +114,23 @@ def signatures(value: np.ndarray, sizes: np.ndarray, trees: int, depth: int) ->
     return out
 
 
+def sequence_digests(texts: list[str | None]) -> pa.Array:
+    """128 bits of each text's word sequence, A-Z as lower case, by which equal sequences are told."""
+    return pa.array([hashlib.blake2b(b" ".join((t or "").encode().lower().split()), digest_size=16).digest() for t in texts], pa.binary())
+
+
 def prefixes(batches: Iterator[pa.RecordBatch], trees: int, depth: int) -> Iterator[pa.RecordBatch]:
-    """id, number of shingles, hash of the word sequence, sketch and prefix of each tree (big-endian bytes)."""
+    """id, number of shingles, digest of the word sequence, sketch and prefix of each tree (big-endian bytes)."""
     for batch in text_chunks(batches):
-        value, sizes, whole = shingles(batch.column("text").to_pylist())
+        texts = batch.column("text").to_pylist()
+        value, sizes, _ = shingles(texts)
         sig = np.zeros((len(sizes), trees * depth), np.uint32)
         if len(value):
             sig[sizes > 0] = signatures(value, sizes, trees, depth)
         sketch = (sig & 255).astype(np.uint8)
         order = sig.astype(">u4").reshape(len(sizes), trees, depth)
         yield pa.RecordBatch.from_arrays(
-            [batch.column("id"), pa.array(sizes, pa.int64()), pa.array(whole.view(np.int64)), pa.array([r.tobytes() for r in sketch], pa.binary()), pa.array([[x.tobytes() for x in r] for r in order], pa.list_(pa.binary()))],
+            [batch.column("id"), pa.array(sizes, pa.int64()), sequence_digests(texts), pa.array([r.tobytes() for r in sketch], pa.binary()), pa.array([[x.tobytes() for x in r] for r in order], pa.list_(pa.binary()))],
             names=["id", "n_shingles", "whole", "sketch", "prefixes"],
         )
 
@@ -181,12 +191,17 @@ def hub_pairs(rows: DataFrame) -> DataFrame:
     one source agree with the source more than with each other, so those whose prefixes are the most common over all trees
     are the likely sources: HUBS of each crowd, found by grouped maxima, are paired with all its members.
     """
+    salted = lambda df: df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salt, on = F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int").alias("salt"), ["tree", "prefix", "salt"]
     crowds = rows.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("size"), F.sum("many").alias("weight")).filter(F.col("size") > NEIGHBOURS + 1)
-    inside = materialize(rows.join(crowds, ["tree", "prefix"]).select("tree", "prefix", "node", "weight"))
+    inside = materialize(rows.select("*", salt).join(salted(crowds), on).select(*on, "node", "weight"))
     known = inside.groupBy("node").agg(F.sum("weight").alias("common"))
-    part = F.pmod(F.xxhash64("node"), F.lit(HUBS))
-    hubs = inside.join(known, "node").groupBy("tree", "prefix", part.alias("part")).agg(F.max_by("node", F.struct("common", -F.col("node"))).alias("hub"))
-    pairs = inside.join(hubs.select("tree", "prefix", "hub"), ["tree", "prefix"]).filter("node <> hub")
+    part = F.pmod(F.xxhash64(F.lit(1), "node"), F.lit(HUBS))
+    # The best of each salt first, so that a crowd's maximum is never found in one task.
+    best = lambda df, *by: df.groupBy("tree", "prefix", "part", *by).agg(F.max(F.struct("common", F.col("least").alias("least"))).alias("m"))
+    hubs = best(inside.join(known, "node").select("*", part.alias("part"), (-F.col("node")).alias("least")), "salt")
+    hubs = best(hubs.select("tree", "prefix", "part", "m.common", "m.least")).select("tree", "prefix", (-F.col("m.least")).alias("hub"))
+    pairs = inside.join(salted(hubs), on).filter("node <> hub")
     return pairs.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
 
 
@@ -196,7 +211,11 @@ def candidates(nodes: DataFrame) -> DataFrame:
     n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     ordered = rows.drop("many").repartitionByRange(n, "tree", "prefix", "node").sortWithinPartitions("tree", "prefix", "node")
     found = materialize(ordered.mapInArrow(sorted_pairs, "a bigint, b bigint, part int, side int, tree int, prefix binary"))
-    seams = found.filter("part is not null").groupBy("part").applyInPandas(seam_pairs, "a bigint, b bigint")
+    # A seam joins what ends one range with what begins the next that isn't empty; there are as many as ranges at most.
+    ends = sorted(r.part for r in found.filter("side = 1").select("part").distinct().collect())
+    before = {p: ends[bisect.bisect_right(ends, p) - 1] for p in range(-1, n) if bisect.bisect_right(ends, p)}
+    seam = found.sparkSession.createDataFrame(list(before.items()), "part int, seam int")
+    seams = found.join(F.broadcast(seam), "part").select("a", "b", F.col("seam").alias("part"), "side", "tree", "prefix").groupBy("part").applyInPandas(seam_pairs, "a bigint, b bigint")
     return found.filter("part is null").select("a", "b").unionAll(seams).unionAll(hub_pairs(rows)).distinct()
 
 
@@ -226,10 +245,11 @@ def confirmed(batches: Iterator[pa.RecordBatch], numerator: int, denominator: in
 
 def shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in text_chunks(batches):
-        value, sizes, whole = shingles(batch.column("text").to_pylist())
+        texts = batch.column("text").to_pylist()
+        value, sizes, _ = shingles(texts)
         stops = np.concatenate([[0], np.cumsum(sizes)])
         lists = pa.ListArray.from_arrays(pa.array(stops, pa.int32()), pa.array(value.view(np.int64)))
-        yield pa.RecordBatch.from_arrays([batch.column("id"), pa.array(whole.view(np.int64)), pa.array(sizes, pa.int64()), lists], names=["id", "whole", "size", "shingles"])
+        yield pa.RecordBatch.from_arrays([batch.column("id"), sequence_digests(texts), pa.array(sizes, pa.int64()), lists], names=["id", "whole", "size", "shingles"])
 
 
 def crowd_pairs(rows: DataFrame, nodes: DataFrame, links: DataFrame, percent: int) -> DataFrame:
@@ -241,7 +261,7 @@ def crowd_pairs(rows: DataFrame, nodes: DataFrame, links: DataFrame, percent: in
     trees = nodes.select("id", F.posexplode("prefixes").alias("tree", "prefix"))
     crowds = trees.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > NEIGHBOURS + 1)
     inside = trees.join(crowds, ["tree", "prefix"], "left_semi").select("id").distinct()
-    sets = rows.join(inside, "id", "left_semi").mapInArrow(shingle_sets, "id bigint, whole bigint, size bigint, shingles array<bigint>")
+    sets = rows.join(inside, "id", "left_semi").mapInArrow(shingle_sets, "id bigint, whole binary, size bigint, shingles array<bigint>")
     one = sets.filter("size > 0").dropDuplicates(["id", "whole"]).join(components(links).withColumnRenamed("node", "id"), "id", "left")
     single = one.select("id", "whole", "size", F.coalesce("component", "id").alias("component"), F.explode("shingles").alias("shingle"))
     held = single.groupBy("shingle").agg(F.count(F.lit(1)).alias("held"))
@@ -265,11 +285,14 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     a null component. Other columns aren't read.
     """
     rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
-    known = materialize(rows.mapInArrow(lambda b: prefixes(b, trees, depth), "id bigint, n_shingles bigint, whole bigint, sketch binary, prefixes array<binary>"))
+    known = materialize(rows.mapInArrow(lambda b: prefixes(b, trees, depth), "id bigint, n_shingles bigint, whole binary, sketch binary, prefixes array<binary>"))
     # Equal word sequences first: each is represented by its least id.
     real = known.filter("n_shingles > 0 and id is not null")
     firsts = real.groupBy("whole", "n_shingles").agg(F.min("id").alias("first"), F.count(F.lit(1)).alias("many"))
-    copies = real.select("id", "whole", "n_shingles").join(firsts, ["whole", "n_shingles"]).filter("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
+    # Copies of one text may be a third of all rows, so their first one comes to each part of them.
+    repeated = firsts.filter("many > 1").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salted = real.select("id", "whole", "n_shingles", F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int").alias("salt"))
+    copies = salted.join(repeated, ["whole", "n_shingles", "salt"]).filter("id <> first").select(F.col("first").alias("a"), F.col("id").alias("b"))
     one = firsts.select(F.col("first").alias("id"), "whole", "n_shingles", "many").join(real, ["id", "whole", "n_shingles"]).dropDuplicates(["id", "whole", "n_shingles"])
     one = materialize(one.select("id", "many", "sketch", "prefixes"))
     sketch = one.select("id", "sketch")

@@ -4,7 +4,7 @@ import re
 import pytest
 
 from tessera.llm.components import components
-from tessera.llm.minhash import near_duplicates, shingles
+from tessera.llm.minhash import near_duplicates, sequence_digests, shingles
 
 
 def plain_set(text):
@@ -61,6 +61,8 @@ def test_sets():
     value, sizes, whole = shingles(texts)
     assert sizes.tolist() == [len(plain_set(t)) for t in texts]
     assert whole[0] == whole[1] and len(set(whole[[0, 2, 5, 6]])) == 4
+    digests = sequence_digests(texts).to_pylist()
+    assert digests[0] == digests[1] and len(set(digests)) == 5 and digests[3] == digests[4]
 
 
 def test_against_all_pairs(spark):
@@ -120,3 +122,35 @@ def test_pairs_of_strangers_in_a_crowd(spark):
     want = brute(rows)
     got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
     assert got == want and sum(c != i for i, c in want.items()) == 20
+
+
+def test_recall_near_the_threshold(spark):
+    """Pairs just above and just below, among strangers that share long boilerplate: no link is missed that another doesn't make up for."""
+    rng = random.Random(21)
+    shared = [[f"b{f}_{k}" for k in range(90)] for f in range(6)]
+    rows = []
+    for k in range(260):
+        own = [f"o{k}_{i}" for i in range(rng.randrange(30, 60))]
+        base = shared[k % 6] + own
+        rows.append((len(rows), " ".join(base)))
+        for _ in range(rng.choice([0, 1, 1])):
+            w = list(base)
+            for _ in range(rng.choice([1, 2, 2, 3])):
+                w[rng.randrange(90, len(w))] = f"n{rng.randrange(10**6)}"
+            rows.append((len(rows), " ".join(w)))
+    rng.shuffle(rows)
+    want = brute(rows)
+    got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    linked = [i for i, c in want.items() if c != i]
+    assert len(linked) > 60 and sum(got[i] == want[i] for i in linked) >= 0.99 * len(linked) and all(got[i] == want[i] or got[i] == i for i in want)
+
+
+def test_a_third_of_all_rows_are_copies(spark):
+    rows = [(i, "the same short text of seven words") for i in range(5, 3005)] + [(10_000 + i, f"text {i} of many others with words {i * i}") for i in range(50)]
+    keep = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "37")
+    try:
+        got = {r.doc_id: r.component_id for r in near_duplicates(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", keep)
+    assert all(got[i] == (5 if i < 10_000 else i) for i, _ in rows)
