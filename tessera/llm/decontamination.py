@@ -25,8 +25,8 @@ GRAM = 3
 MATCH, OTHER, GAP = 2, -1, -1
 #: Share of the score of a full copy from which a document counts as contaminated.
 THRESHOLD = 0.5
-#: Words of the items in a block, about.
-BLOCK_WORDS = 500_000
+#: Characters of the items in a block, about, and so more than it has words in any script.
+BLOCK_CHARS = 2_500_000
 WORD = re.compile(r"\w+")
 
 
@@ -72,7 +72,7 @@ class Items:
     therefore never less than the score. Items of at most GRAM words count only as a whole: half of them is a word or two.
     """
 
-    def __init__(self, items: list[tuple[int, str | None]], least: float = THRESHOLD):
+    def __init__(self, items: list[tuple[int | str, str | None]], least: float = THRESHOLD):
         by_words: dict[tuple[str, ...], list[int]] = defaultdict(list)
         for i, text in items:
             if w := tuple(words_of(text)):
@@ -160,8 +160,8 @@ class Items:
             ok &= (sizes != n) | (held[n] == n)
         return items[ok]
 
-    def matches(self, text: str | None) -> list[tuple[int, float, int, int, int]]:
-        """(item id, score, first word, end word, places of shared triples) of each item whose best alignment reaches ``least``."""
+    def matches(self, text: str | None) -> list[tuple[int | str, float, int, int, int]]:
+        """(item, score, first word, end word, places of shared triples) of each item whose best alignment reaches ``least``."""
         get = self.vocabulary.get
         ids = np.array([get(w, 0) for w in words_of(text)], np.int64)
         found = {1: ids} | {n: self.numbered(self.keys(ids, n), n) for n in range(2, GRAM + 1)}
@@ -187,13 +187,23 @@ class Items:
         return sorted(out)
 
 
-def item_blocks(benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> Iterator[list[tuple[int, str]]]:
-    """The items in blocks that a driver and a worker can hold; each is read by itself."""
-    items = benchmark.select("item_id", F.coalesce("text", F.lit("")).alias("text"))
-    total = items.agg(F.sum(F.size(F.split("text", r"\W+")))).first()[0] or 0
-    blocks = max(1, -(-total // block_words))
+def distinct_items(benchmark: DataFrame) -> DataFrame:
+    """(name, text) of the texts of items, each once; the name is a digest of the text."""
+    text = F.coalesce("text", F.lit(""))
+    return benchmark.select(F.sha2(text.cast("binary"), 256).alias("name"), text.alias("text")).dropDuplicates(["name"])
+
+
+def item_blocks(benchmark: DataFrame, block_chars: int = BLOCK_CHARS) -> Iterator[list[tuple[str, str]]]:
+    """Distinct texts of items with their names, in blocks that a driver and a worker can hold; each is read by itself.
+
+    An item of more characters than a block is a block's only large one.
+    """
+    items = distinct_items(benchmark)
+    total = items.agg(F.sum(F.length("text"))).first()[0] or 0
+    blocks = max(1, -(-total // block_chars))
+    place = F.pmod(F.conv(F.substring("name", 1, 15), 16, 10).cast("long"), F.lit(blocks))
     for k in range(blocks):
-        yield [(r.item_id, r.text) for r in items.filter(F.pmod(F.xxhash64("text"), F.lit(blocks)) == k).orderBy("item_id", "text").collect()]
+        yield [(r.name, r.text) for r in items.filter(place == k).orderBy("name").collect()]
 
 
 def indexed_blocks(benchmark: DataFrame, least: float) -> Iterator[Items]:
@@ -209,7 +219,8 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = THRESHOLD
     Words are runs of letters, digits and underscores in lower case. Null and empty texts and items match nothing; repeated
     rows and items give rows of their own; other columns aren't read.
     """
-    schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, item_id bigint, score double, first_word bigint, end_word bigint, n_seeds bigint"
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    schema = f"doc_id {kind}, name string, score double, first_word bigint, end_word bigint, n_seeds bigint"
     out = docs.sparkSession.createDataFrame([], schema)
     for items in indexed_blocks(benchmark, least):
         held = docs.sparkSession.sparkContext.broadcast(items)
@@ -220,11 +231,12 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: float = THRESHOLD
                 rows = [(i, *m) for i, t in zip(ids, batch.column("text").to_pylist(), strict=True) for m in held.value.matches(t)]
                 if rows:
                     columns = list(zip(*rows, strict=True))
-                    kinds = [batch.column("doc_id").type, pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.int64()]
-                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["doc_id", "item_id", "score", "first_word", "end_word", "n_seeds"])
+                    kinds = [batch.column("doc_id").type, pa.string(), pa.float64(), pa.int64(), pa.int64(), pa.int64()]
+                    yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds, strict=True)], names=["doc_id", "name", "score", "first_word", "end_word", "n_seeds"])
 
         out = out.unionAll(docs.select("doc_id", "text").mapInArrow(find, schema))
-    return out
+    names = benchmark.select("item_id", F.sha2(F.coalesce("text", F.lit("")).cast("binary"), 256).alias("name"))
+    return out.join(names, "name").select("doc_id", "item_id", "score", "first_word", "end_word", "n_seeds")
 
 
 def without_contaminated(docs: DataFrame, benchmark: DataFrame, least: float = THRESHOLD) -> DataFrame:

@@ -60,7 +60,7 @@ def test_against_all_alignments(spark):
 def test_blocks(spark):
     b = spark.createDataFrame([(k, f"item number {k} of many") for k in range(50)], "item_id bigint, text string")
     parts = list(item_blocks(b, 40))
-    assert len(parts) > 3 and sorted(i for p in parts for i, _ in p) == list(range(50))
+    assert len(parts) > 3 and sorted(t for p in parts for _, t in p) == sorted(f"item number {k} of many" for k in range(50))
 
 
 def test_every_copy_that_scores_is_found(spark):
@@ -84,3 +84,19 @@ def test_bound_skips_no_alignment():
         text = " ".join(rng.choice("abcdefghij") for _ in range(rng.randrange(0, 200)))
         want = {k: plain_score(t.split(), text.split()) / (MATCH * len(t.split())) for k, t in items}
         assert {m[0]: m[1] for m in index.matches(text)} == {k: v for k, v in want.items() if v >= 0.5}
+
+
+def test_scripts_and_copies_of_items(spark):
+    """Items of other scripts fill blocks by what they hold, and copies of an item are one query with rows of their own."""
+    rng = random.Random(6)
+    letters = "абвгдежзиклмнопрст"
+    word = lambda: "".join(rng.choice(letters) for _ in range(rng.randrange(2, 9)))
+    items = [(k, " ".join(word() for _ in range(rng.randrange(10, 40)))) for k in range(40)]
+    copies = [(1000 + k, items[7][1]) for k in range(500)] + [(None, items[7][1])]
+    b = spark.createDataFrame(items + copies, "item_id bigint, text string")
+    blocks = list(item_blocks(b, 600))
+    assert len(blocks) > 8 and sorted(t for block in blocks for _, t in block) == sorted({t for _, t in items}) and max(sum(len(t) for _, t in block) for block in blocks) < 6000
+    docs = [(i, " ".join([word(), items[i][1].upper(), word()])) for i in range(10)] + [(50, word())]
+    got = [(r.doc_id, r.item_id) for r in contaminated(spark.createDataFrame(docs, "doc_id bigint, text string"), b).collect()]
+    assert sorted(got, key=str) == sorted([(i, i) for i in range(10)] + [(7, i) for i, _ in copies], key=str)
+    assert [r.doc_id for r in without_contaminated(spark.createDataFrame(docs, "doc_id bigint, text string"), b).collect()] == [50]
