@@ -23,7 +23,7 @@ VIRTUAL_NODES = 64
 #: How far above the mean a shard may fill.
 SLACK = 0.005
 #: Rows of a cell that is ranked in one task, at least; cells grow beyond that only with the corpus / ARCS.
-CELL_ROWS = 10_000
+CELL_ROWS = 1_000
 
 
 def ring(n_shards: int, virtual_nodes: int = VIRTUAL_NODES) -> list[tuple[int, int]]:
@@ -66,19 +66,14 @@ def bounded_ring_shards(docs: DataFrame, n_shards: int = 8, slack: float = SLACK
     """doc_id, size, text_crc32, law, shard, slot and grown_shard of every row.
 
     Law ``bytes``: sizes near equal (within ``slack`` above the mean, if no single text is larger than that leaves room
-    for). Equal texts share a shard unless they fill more than half of one. A null text has size 1 and the checksum of the
-    empty text; repeated rows get slots of their own; an empty table gives an empty result; other columns aren't read.
+    for). Equal texts share a shard unless they fill more than half of one. A null text counts as the empty one; repeated rows get slots of their own; an empty table gives an empty result; other columns aren't read.
     """
     spark = docs.sparkSession
     if n_shards < 1:
         raise ValueError("at least one shard")
-    text = F.col("text")
-    rows = docs.select(
-        "doc_id",
-        (F.coalesce(F.octet_length(text), F.lit(0)) + 1).cast("long").alias("size"),
-        F.crc32(F.coalesce(text, F.lit("")).cast("binary")).alias("text_crc32"),
-        F.shiftrightunsigned(F.xxhash64(text), 64 - ARC_BITS).cast("int").alias("arc"),
-    )
+    text = F.coalesce("text", F.lit(""))
+    rows = docs.select("doc_id", (F.octet_length(text) + 1).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), F.xxhash64(text).alias("hash"))
+    rows = rows.withColumn("arc", F.shiftrightunsigned("hash", 64 - ARC_BITS).cast("int"))
     totals = [F.count(F.lit(1)).alias("rows"), F.sum("size").alias("bytes")]
     by_arc = {r.arc: (r.rows, r.bytes) for r in rows.groupBy("arc").agg(*totals).collect()}
     all_rows, all_bytes = (sum(v[k] for v in by_arc.values()) for k in (0, 1))
@@ -99,7 +94,8 @@ def bounded_ring_shards(docs: DataFrame, n_shards: int = 8, slack: float = SLACK
         placed.append((a, s, shard, bases[shard]))
         bases[shard] += n
     where = F.broadcast(spark.createDataFrame(placed, "arc int, sub int, shard int, base long"))
-    rank = F.row_number().over(Window.partitionBy("arc", "sub").orderBy("doc_id", "size"))
+    # Rows that tie on all of these are equal in every column that comes out.
+    rank = F.row_number().over(Window.partitionBy("arc", "sub").orderBy("doc_id", "size", "text_crc32", "hash"))
     return rows.join(where, ["arc", "sub"]).select(
         "doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", (F.col("base") + rank - 1).alias("slot"), F.lit(None).cast("int").alias("grown_shard")
     )

@@ -56,3 +56,38 @@ def test_more_shards_move_little():
     before, after = place(units, 8)[0], place(units, 9)[0]
     moved = sum(before[k] != after[k] for k in before) / len(before)
     assert moved < 0.5
+
+
+def test_against_a_walk_of_the_ring():
+    """Every unit, the heaviest first, goes from its arc clockwise, node by node, to the first shard that it fits into."""
+    import hashlib
+    import random
+
+    rng = random.Random(2)
+    units = [(rng.randrange(ARCS), rng.randrange(3), rng.randrange(1, 4000)) for _ in range(3000)] + [(5, k, 90_000) for k in range(16)]
+    units = list({u[:2]: u for u in units}.values())
+    n, slack = 6, 0.01
+    nodes = []
+    for s in range(n):
+        for v in range(64):
+            nodes.append((int.from_bytes(hashlib.blake2b(f"{s}:{v}".encode(), digest_size=8).digest(), "big") * ARCS // (1 << 64), s))
+    nodes.sort()
+    loads, where, room = [0] * n, {}, (1 + slack) * sum(u[2] for u in units) / n
+    for arc, sub, size in sorted(units, key=lambda u: (-u[2], u[0], u[1])):
+        at = (arc + 7919 * sub) % ARCS
+        walk = [s for a, s in nodes if a >= at] + [s for a, s in nodes if a < at]
+        shard = next((s for s in walk if loads[s] + size <= room), None)
+        if shard is None:
+            shard = min(dict.fromkeys(walk), key=lambda s: loads[s])
+        loads[shard] += size
+        where[arc, sub] = shard
+    assert place(units, n, slack) == (where, loads)
+
+
+def test_nulls_are_empty_texts_and_ties_have_one_order(spark):
+    rows = [(i, None if i % 2 else "") for i in range(300)] + [(7, f"same id {k % 5}") for k in range(4000)]
+    got = [shards(spark, list(r), 4) for r in (rows, rows[::-1])]
+    check(got[0], rows, 4)
+    assert len({r.shard for r in got[0] if r.size == 1}) == 1
+    key = lambda found: sorted((r.doc_id, r.size, r.text_crc32, r.shard, r.slot) for r in found)
+    assert key(got[0]) == key(got[1])
