@@ -12,10 +12,14 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tessera.llm.native import let, running
+from tessera.llm.native import between, chunks, let, running, running_highest
 
 #: Code points before a span in which context words count.
 CONTEXT = 48
+#: Matches and gaps before a gap that can lie within CONTEXT of its end: a match has two code points at least.
+NEAR_PIECES = CONTEXT // 2
+#: Code points of the pieces that a text is cut into for replacing spans.
+PIECE = 4096
 #: Spans of the kinds that the method adds need this score.
 ADDED_SCORE = 0.75
 
@@ -53,6 +57,11 @@ def small_parts(value: Column) -> Column:
     return F.forall(plain, lambda p: (F.length(p) <= 3) & (F.substring(p, 1, 3).cast("int") <= 255))
 
 
+def varied(value: Column) -> Column:
+    """Whether a key is of letters and digits and of eight different signs at least, as a random one nearly always is."""
+    return value.rlike("[0-9]") & value.rlike("[A-Za-z]") & (F.size(F.array_distinct(F.split(value, ""))) >= 8)
+
+
 @dataclass(frozen=True)
 class Kind:
     """A pattern, a cheaper one that any text with a match also matches, the check of a match, its score and words near it."""
@@ -74,6 +83,7 @@ BASE = (
 )
 ADDED = (
     Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){2,7}(?:\x20?[A-Z0-9]{1,3})?(?![A-Za-z0-9])", r"[A-Z]{2}[0-9]{2}\x20?[A-Z0-9]{4}", mod_97, 0.9, "iban|account|bank"),
+    Kind("secret", r"(?<![A-Za-z0-9])(?:[0-9a-fA-F]{32,64}|AKIA[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{36}|sk-[A-Za-z0-9]{20,64})(?![A-Za-z0-9])", r"[0-9a-fA-F]{32}|AKIA[0-9A-Z]{16}|gh[pousr]_[A-Za-z0-9]{36}|sk-[A-Za-z0-9]{20}", varied, 0.6, "token|secret|key|password|passwd|credential|api"),
     Kind("ssn", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", r"[0-9]{3}-[0-9]{2}-[0-9]{4}", lambda v: ~v.rlike("^(000|666|9..)|-00-|-0000$"), 0.6, "ssn|social security|taxpayer"),
 )
 
@@ -87,18 +97,26 @@ def proposals(text: Column, kind: Kind) -> Column:
 def located(text: Column, kind: Kind, order: int, hits: Column) -> Column:
     """Checked spans of a kind: start in code points, order, end, kind, score, value; so they sort by start, then kind."""
     steps = F.transform(hits["found"], lambda m, i: F.length(m) + F.length(F.get(hits["gaps"], i)))
-    near = lambda start: F.lower(F.substring(text, F.greatest(start - CONTEXT, F.lit(0)) + 1, F.least(start, F.lit(CONTEXT))))
+    gap = lambda i: F.get(hits["gaps"], i)
+
+    def near(i: Column) -> Column:
+        """What stands before the match, from the pieces between the matches, so that the text isn't walked for each of them."""
+        low = F.greatest(i - NEAR_PIECES, F.lit(0))
+        pieces = F.zip_with(F.slice(hits["gaps"], low + 1, i - low), F.slice(hits["found"], low + 1, i - low), lambda g, m: F.concat(g, m))
+        whole = F.when(F.length(gap(i)) >= CONTEXT, gap(i)).otherwise(F.concat(F.array_join(pieces, ""), gap(i)))
+        return F.lower(F.right(whole, F.lit(CONTEXT)))
+
     spans = let(
         running(steps),
         lambda before: F.transform(
             hits["found"],
             lambda m, i: let(
-                F.get(before, i) + F.length(F.get(hits["gaps"], i)),
-                lambda start: F.struct(start.alias("start"), F.lit(order).alias("order"), (start + F.length(m)).alias("end"), F.lit(kind.name).alias("kind"), m.alias("value")),
+                F.get(before, i) + F.length(gap(i)),
+                lambda start: F.struct(start.alias("start"), F.lit(order).alias("order"), (start + F.length(m)).alias("end"), F.lit(kind.name).alias("kind"), m.alias("value"), i.alias("i")),
             ),
         ),
     )
-    scored = lambda s: F.struct(s["start"], s["order"], s["end"], s["kind"], F.least(F.lit(1.0), F.lit(kind.score) + F.when(near(s["start"]).rlike(rf"\b(?:{kind.words})"), 0.2).otherwise(0.0)).alias("score"), s["value"])
+    scored = lambda s: F.struct(s["start"], s["order"], s["end"], s["kind"], F.least(F.lit(1.0), F.lit(kind.score) + F.when(near(s["i"]).rlike(rf"\b(?:{kind.words})"), 0.2).otherwise(0.0)).alias("score"), s["value"])
     return F.transform(F.filter(spans, lambda s: kind.check(s["value"])), scored)
 
 
@@ -137,10 +155,15 @@ def pii_digest(docs: DataFrame) -> DataFrame:
 
 def redacted(text: Column, spans: Column) -> Column:
     """The text with every span replaced by its kind in capitals and angle brackets; spans that overlap become one, of the first's kind."""
-    reach = lambda i: F.aggregate(F.slice(spans, F.lit(1), i), F.lit(0), lambda a, s: F.greatest(a, s["end"]))
-    pieces = F.transform(
-        spans,
-        lambda s, i: let(reach(i), lambda r: F.when((i > 0) & (s["start"] < r), F.lit("")).otherwise(F.concat(F.substring(text, r + 1, s["start"] - r), F.lit("<"), F.upper(s["kind"]), F.lit(">")))),
-    )
-    rest = let(reach(F.size(spans)), lambda r: F.substring(text, r + 1, F.length(text)))
-    return F.when(F.size(spans) == 0, text).otherwise(F.concat(F.array_join(pieces, ""), rest))
+
+    def replaced(x: Column) -> Column:
+        """``x`` holds the text's pieces and for each span how far those before it reach."""
+        marked = F.transform(
+            spans,
+            lambda s, i: let(F.get(x["reach"], i), lambda r: F.when((i > 0) & (s["start"] < r), F.lit("")).otherwise(F.concat(between(x["pieces"], PIECE, r, s["start"]), F.lit("<"), F.upper(s["kind"]), F.lit(">")))),
+        )
+        end = F.array_max(F.transform(spans, lambda s: s["end"]))
+        return F.concat(F.array_join(marked, ""), between(x["pieces"], PIECE, end, F.length(text)))
+
+    held = F.struct(chunks(text, PIECE).alias("pieces"), running_highest(F.transform(spans, lambda s: s["end"])).alias("reach"))
+    return F.when(F.size(spans) == 0, text).otherwise(let(held, replaced))

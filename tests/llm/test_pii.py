@@ -64,3 +64,38 @@ def test_added_kinds_and_redaction(spark):
     assert rows[3].spans == [] and rows[3].clean == "order 123-45-6789"
     assert rows[4].clean == "mail <EMAIL> or <PHONE>!"
     assert pii_digest(docs.limit(0)).count() == 0
+
+
+def test_very_many_spans(spark):
+    """A text with a hundred thousand spans, counted, located and replaced."""
+    import re
+
+    from pyspark.sql import functions as F
+
+    from tessera.llm.pii import find_pii, redacted
+
+    parts = ["a{0}@b.co", "é 1.2.3.{1}", "+1 555 {2} 777"]
+    text = "".join(parts[i % 3].format(i, i % 200, 1000 + i % 9000) + ("漢 and " if i % 7 else "x" * (i % 90) + " mail ") for i in range(100_000))
+    docs = spark.createDataFrame([(1, text), (2, "none"), (3, "x" * 5000 + " a@b.co " + "y" * 5000)], "doc_id bigint, text string")
+    rows = {r.doc_id: r for r in find_pii(docs).select("doc_id", "spans", redacted(F.col("found_text"), F.col("spans")).alias("out")).collect()}
+    assert len(rows[1].spans) > 90_000 and all(text[s.start : s.end] == s.value for s in rows[1].spans)
+    want, at = [], 0
+    for s in rows[1].spans:
+        if s.start >= at:
+            want += [text[at : s.start], f"<{s.kind.upper()}>"]
+        at = max(at, s.end)
+    assert rows[1].out == "".join(want) + text[at:] and rows[2].out == "none" and rows[3].out == "x" * 5000 + " <EMAIL> " + "y" * 5000
+    # The score says whether a word stands within 48 code points before the span.
+    for s in rows[1].spans[:2000]:
+        if s.kind == "email":
+            assert (s.score > 0.9) == bool(re.search(r"\b(?:mail|contact|write|address)", text[max(0, s.start - 48) : s.start].lower())), s
+
+
+def test_secrets(spark):
+    from tessera.llm.pii import find_pii
+
+    key = "04dbebab91ab85687d33eeaaf9ac699e1188f962"
+    texts = [f'token = "{key}"', f"see {key}", "token = " + "a" * 40, "key AKIA" + "AB12CD34EF56GH78"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    got = {r.doc_id: [s.value for s in r.spans if s.kind == "secret"] for r in find_pii(docs).collect()}
+    assert got == {0: [key], 1: [], 2: [], 3: ["AKIA" + "AB12CD34EF56GH78"]}
