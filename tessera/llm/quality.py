@@ -156,6 +156,6 @@ def score_quality(docs: DataFrame, model: BagScorer) -> DataFrame:
 
 
 def quality_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, held_out, score, predicted; fitted on labelled rows outside the held-out quarter only."""
+    """doc_id, held_out, score, predicted; fitted on labelled rows outside the held-out quarter only. A null id isn't held out."""
     scored = score_quality(docs, fit_quality(docs, labels, fold(4) != 2))
-    return scored.select("doc_id", (fold(4) == 2).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
+    return scored.select("doc_id", F.coalesce(fold(4) == 2, F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))

@@ -19,6 +19,8 @@ from tessera.llm.training import LEAST_STEPS, Adam, fold, labelled_sample, score
 
 WINDOW, STRIDE = 64, 48
 WORD_ROWS, CHAR_ROWS, WIDTH, HIDDEN = 1 << 14, 1 << 12, 8, 8
+#: Documents of the sample that a word or trigram must stand in for a vector of its own.
+LEAST_DOCS = 3
 #: Inputs of a batch of distinct words that are kept; beyond it the memory starts anew.
 MEMORY = 120_000
 THRESHOLD = 0.7
@@ -106,7 +108,7 @@ class Gru:
             keep.update(kf=kf, kb=kb, states=states, alpha=alpha, pooled=pooled)
         return pooled @ p["out"] + p["bias"][0]
 
-    def fit(self, sample: list[tuple[str, int]], epochs: int = 5, batch: int = 32, rate: float = 0.01, seed: int = 3) -> Gru:
+    def fit(self, sample: list[tuple[str, int]], epochs: int = 5, batch: int = 32, rate: float = 0.03, seed: int = 3) -> Gru:
         rng, adam = np.random.default_rng(seed), Adam(self.p, rate)
         vocabulary: dict[str, int] = {}
         docs = [([vocabulary.setdefault(w, len(vocabulary)) for w in scored_words(t, LONGEST)], y) for t, y in sample]
@@ -116,6 +118,19 @@ class Gru:
             self.p["out"][:] = 0
             return self.single()
         rows = [word_rows(w) for w in vocabulary]
+        # Only words and trigrams of several documents get vectors, so that none is learned by heart from its rare words, and
+        # what was never seen tells nothing.
+        held = np.bincount(np.concatenate([np.unique(w) for w, _ in docs]), minlength=len(rows))
+        known = {"word": np.zeros((WORD_ROWS, 1)), "char": np.zeros((CHAR_ROWS, 1))}
+        known["word"][[rows[i][0] for i in np.flatnonzero(held >= LEAST_DOCS)]] = 1
+        for w, _ in docs:
+            known["char"][list({c for i in np.unique(w) for c in rows[i][1]})] += 1
+        known["char"] = (known["char"] >= LEAST_DOCS).astype(float)
+        for k, v in known.items():
+            self.p[k] *= v
+        # Both labels weigh the same, however many texts they have.
+        share = np.mean([y for _, y in docs])
+        weights = np.array([0.5 / (1 - share), 0.5 / share])
         epochs = max(epochs, -(-LEAST_STEPS // -(-len(docs) // batch)))
         for epoch in range(epochs):
             adam.rate = rate * (1 - epoch / epochs)
@@ -132,9 +147,10 @@ class Gru:
                     if k not in best or logits[j] > logits[best[k]]:
                         best[k] = j
                 chosen = sorted(best.values())
+                labels = np.array([some[cut[j][0]][1] for j in chosen])
                 ends = np.cumsum([len(w) for _, w in cut])
                 inner = np.concatenate([back[ends[j] - len(cut[j][1]) : ends[j]] for j in chosen])
-                self.update(adam, [cut[j] for j in chosen], inner, ids, rows, x, np.array([some[cut[j][0]][1] for j in chosen], float))
+                self.update(adam, [cut[j] for j in chosen], inner, ids, rows, x, labels.astype(float), weights[labels], known)
         return self.single()
 
     def single(self) -> Gru:
@@ -157,11 +173,13 @@ class Gru:
         index, real = self.grid(cut, back, len(x))
         return self.forward(self.project(x)[index], real)
 
-    def update(self, adam: Adam, cut: list, back: np.ndarray, ids: np.ndarray, rows: list, x: np.ndarray, y: np.ndarray) -> None:
+    def update(self, adam: Adam, cut: list, back: np.ndarray, ids: np.ndarray, rows: list, x: np.ndarray, y: np.ndarray, weights: np.ndarray | None = None, known: dict[str, np.ndarray] | None = None) -> None:
         p, k = self.p, 3 * HIDDEN
         index, real = self.grid(cut, back, len(x))
         keep: dict = {}
         d = (sigmoid(self.forward(self.project(x)[index], real, keep)) - y) / len(y)
+        if weights is not None:
+            d *= weights
         states, alpha = keep["states"], keep["alpha"]
         g = {"bias": np.array([d.sum()]), "out": keep["pooled"].T @ d}
         dpooled = d[:, None] * p["out"]
@@ -181,6 +199,8 @@ class Gru:
         np.add.at(g["word"], [w for w, _ in mine], dx[:, :WIDTH])
         sizes = np.array([len(c) for _, c in mine])
         np.add.at(g["char"], np.concatenate([c for _, c in mine]), np.repeat(dx[:, WIDTH:] / sizes[:, None], sizes, axis=0))
+        for name, v in (known or {}).items():
+            g[name] *= v
         adam.step(g)
 
     def score(self, texts: list[str], rows_at_once: int = 1024) -> list[float]:
@@ -225,6 +245,6 @@ def score_toxicity(docs: DataFrame, model: Gru) -> DataFrame:
 
 
 def toxicity_scores(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, held_out, score, predicted; fitted on labelled rows outside the held-out third only."""
+    """doc_id, held_out, score, predicted; fitted on labelled rows outside the held-out third only. A null id isn't held out."""
     scored = score_toxicity(docs, fit_toxicity(docs, labels, fold(3) != 1))
-    return scored.select("doc_id", (fold(3) == 1).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))
+    return scored.select("doc_id", F.coalesce(fold(3) == 1, F.lit(False)).alias("held_out"), "score", (F.col("score") >= THRESHOLD).cast("int").alias("predicted"))

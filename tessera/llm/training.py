@@ -8,10 +8,12 @@ from pyspark.sql import functions as F
 
 #: Labelled documents that a scorer is fitted on, at most: of each label half as many, those of lowest hash. Nothing else is bounded.
 FIT_ROWS = 2000
+#: Bytes of a text that a scorer is fitted on, at most, so that the sample's size is bounded; of longer ones nothing is learned.
+FIT_BYTES = 64_000
 #: Bytes of text that a scorer holds at a time.
 SCORE_CHARS = 1_000_000
 #: Steps of the optimizer, at least, for samples so small that the usual rounds over them are fewer.
-LEAST_STEPS = 200
+LEAST_STEPS = 315
 
 
 def fold(modulus: int, id_col: str = "doc_id") -> Column:
@@ -24,7 +26,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, usable: Colu
     picked = picked.filter(usable) if usable is not None else picked
     lowest = lambda y: picked.filter(F.col(label) == y).select("doc_id", F.col(label).alias("__y")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows // 2)
     picked = lowest(0).unionAll(lowest(1))
-    found = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id").select("doc_id", "__y", F.coalesce("text", F.lit("")).alias("text")).collect()
+    found = docs.select("doc_id", "text").filter(F.coalesce(F.octet_length("text"), F.lit(0)) <= FIT_BYTES).join(F.broadcast(picked), "doc_id").select("doc_id", "__y", F.coalesce("text", F.lit("")).alias("text")).collect()
     return [(r.text, r["__y"]) for r in sorted(found, key=lambda r: (r.doc_id, r.text))][: 2 * rows]
 
 

@@ -95,3 +95,76 @@ def test_long_words_are_scored_whole():
     pieces = scored_words(text, 64)
     assert all(any(text[i : i + 16] in p for p in pieces) for i in range(985)) and max(map(len, pieces)) <= 64
     assert scored_words("short words stay_as they.are", 64) == "short words stay_as they.are".split()
+
+
+def plain_toxicity(model, text):
+    """The score of a text step by step, for each window, direction and word."""
+    from tessera.llm.toxicity import HIDDEN, word_rows
+
+    p, sig = model.p, lambda x: 1 / (1 + np.exp(-x))
+    words = text.split()
+
+    def states(vectors, W, U, b):
+        h, out = np.zeros(HIDDEN), []
+        for x in vectors:
+            a, u = x @ W + b, h @ U
+            z, r = sig(a[:HIDDEN] + u[:HIDDEN]), sig(a[HIDDEN : 2 * HIDDEN] + u[HIDDEN : 2 * HIDDEN])
+            h = (1 - z) * h + z * np.tanh(a[2 * HIDDEN :] + r * u[2 * HIDDEN :])
+            out.append(h)
+        return out
+
+    best = -np.inf
+    for s in windows(len(words)):
+        vectors = []
+        for w in words[s : s + WINDOW]:
+            own, chars = word_rows(w)
+            vectors.append(np.concatenate([p["word"][own], np.mean([p["char"][c] for c in chars], axis=0)]))
+        ahead, back = states(vectors, p["Wf"], p["Uf"], p["bf"]), states(vectors[::-1], p["Wb"], p["Ub"], p["bb"])[::-1]
+        both = np.hstack([ahead, back])
+        e = np.exp(both @ p["att"])
+        best = max(best, (e / e.sum()) @ both @ p["out"] + p["bias"][0])
+    return sig(best)
+
+
+def plain_quality(model, text):
+    """The score of a bag passage by passage."""
+    from tessera.llm.quality import PASSAGE, REPEATS, word_rows
+
+    p, sig, words = model.p, lambda x: 1 / (1 + np.exp(-x)), text.split()
+    hidden, weights = [], []
+    for s in range(0, len(words), PASSAGE):
+        rows = []
+        for i in range(s, min(s + PASSAGE, len(words))):
+            own, chars = word_rows(words[i])
+            again = [4.0 * (i - lag >= s and words[i] == words[i - lag]) for lag in range(1, REPEATS + 1)]
+            rows.append(np.concatenate([p["word"][own], np.mean([p["char"][c] for c in chars], axis=0), again]))
+        h = np.tanh(np.mean(rows, axis=0) @ p["W"] + p["b"])
+        hidden.append(h)
+        weights.append(np.exp((np.tanh(h @ p["V"]) * sig(h @ p["U"])) @ p["w"]))
+    return sig(np.array(weights) / np.sum(weights) @ np.array(hidden) @ p["c"] + p["bias"][0])
+
+
+@pytest.mark.parametrize(("kind", "plain"), [(Gru, plain_toxicity), (BagScorer, plain_quality)])
+def test_scores_equal_a_plain_forward_pass(kind, plain):
+    data = corpus("dreadful ###", 120)
+    model = kind().fit(data)
+    texts = [t for t, _ in data[:15]] + ["one", "a a a b b", " ".join(f"w{k % 37}" for k in range(700))]
+    assert np.allclose(model.score(texts), [plain(model, t) for t in texts], atol=2e-4)
+
+
+@pytest.mark.parametrize(("scores", "label", "overall", "each"), [(toxicity_scores, "toxic", 0.97, 0.8), (quality_scores, "quality", 0.98, 0.95)])
+def test_held_out_accuracy_on_the_tables(spark, scores, label, overall, each):
+    """With 4,000 labels, of which 300 toxic ones to learn from."""
+    d = "/root/testdata/sf0.1"
+    docs, labels = (spark.read.parquet(f"{d}/{name}.parquet") for name in ("documents", "labels"))
+    got = scores(docs, labels).filter("held_out").join(labels, "doc_id").select("predicted", label).collect()
+    right = sum(r.predicted == r[label] for r in got) / len(got)
+    by_label = [sum(r.predicted == y for r in got if r[label] == y) / max(1, sum(r[label] == y for r in got)) for y in (0, 1)]
+    assert len(got) > 800 and right >= overall and min(by_label) >= each
+
+
+def test_null_ids_are_not_held_out(spark):
+    docs = spark.createDataFrame([(None, "x"), (1, "y")], "doc_id bigint, text string")
+    labels = spark.createDataFrame([], "doc_id bigint, toxic int, quality int")
+    for f in (toxicity_scores, quality_scores):
+        assert all(r.held_out is not None for r in f(docs, labels).collect()) and not f(docs, labels).filter("doc_id is null").first().held_out
