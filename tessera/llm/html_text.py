@@ -42,7 +42,7 @@ CONTENT, FREE, TEMPLATE = 0, 1, 2
 #: Bits of a table of alignments that are held at a time; larger ones are divided.
 TABLE_BITS = 1 << 28
 #: Parts among which the pages of one text are dealt when decisions come back to them.
-SALTS = 16
+SALTS = 8
 
 
 def template_name(attributes: str) -> bool:
@@ -180,24 +180,26 @@ def signed(value: int) -> int:
 
 
 def parsed(batches: Iterator[pa.RecordBatch], texts: bool) -> Iterator[pa.RecordBatch]:
-    """A page's digest and either its own lines (content, or all that isn't template where there is none) or what pairs compare:
+    """A digest of a page and its host and either its own lines (content, or all that isn't template where there is none) or what pairs compare:
     hashes of all blocks, and which of them only a pair can decide on."""
     for batch in text_chunks(batches, "html"):
         found = [blocks(page) for page in batch.column("html").to_pylist()]
         hashes = [[signed(xxhash.xxh64_intdigest(t.encode())) for _, t in f] for f in found]
         kinds = [bytes(k for k, _ in f) for f in found]
-        digest = pa.array([xxhash.xxh128_digest(np.array(h, np.int64).tobytes() + k) for h, k in zip(hashes, kinds, strict=True)], pa.binary())
+        hosts = batch.column("host").to_pylist()
+        digest = pa.array([xxhash.xxh128_digest((o or "").encode() + b" " + np.array(h, np.int64).tobytes() + k) for o, h, k in zip(hosts, hashes, kinds, strict=True)], pa.binary())
         best = [min((k for k, _ in f), default=TEMPLATE) for f in found]
         if texts:
             lines = pa.array([[t for k, t in f if k == b and k != TEMPLATE] for f, b in zip(found, best, strict=True)], pa.list_(pa.string()))
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("page_id", "url", "host")), digest, lines], names=["page_id", "url", "host", "digest", "lines"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("page_id", "url")), digest, lines], names=["page_id", "url", "digest", "lines"])
         else:
             open_ = pa.array([[i for i, (k, _) in enumerate(f) if k == b == FREE] for f, b in zip(found, best, strict=True)], pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("host", "path")), digest, pa.array(hashes, pa.list_(pa.int64())), open_], names=["host", "path", "digest", "hashes", "open"])
 
 
 SIDES = ("before", "after")
-DECISION = "host string, digest binary, n_blocks int, n_shared int, deleted array<int>"
+DECISION = "digest binary, n_blocks int, n_shared int, deleted array<int>"
+DECIDED = ("digest", "n_blocks", "n_shared", "deleted")
 EDGE = "host string, path string, digest binary, hashes array<bigint>, open array<int>, before_path string, before_hashes array<bigint>, after_path string, after_hashes array<bigint>"
 
 
@@ -215,7 +217,7 @@ def decided(row: dict) -> tuple:
     shared: set[int] = set()
     if near:
         shared = set(common(row["hashes"], row[f"{max(near, key=lambda x: (x[0], x[1] == 'before'))[1]}_hashes"]))
-    return row["host"], row["digest"], len(row["hashes"]), len(shared), [k for k, i in enumerate(row["open"]) if i in shared]
+    return row["digest"], len(row["hashes"]), len(shared), [k for k, i in enumerate(row["open"]) if i in shared]
 
 
 def arrow_of(schema: str) -> pa.Schema:
@@ -229,13 +231,13 @@ def between_neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
 
     part, edge = TaskContext.get().partitionId(), EDGE.split(", ")
     names = [f.split(" ")[0] for f in edge]
-    kinds = pa.schema([*arrow_of(DECISION), ("part", pa.int32()), ("place", pa.int32()), *(f for f in arrow_of(EDGE) if f.name not in ("host", "digest"))])
+    kinds = pa.schema([*arrow_of(DECISION), ("part", pa.int32()), ("place", pa.int32()), *(f for f in arrow_of(EDGE) if f.name != "digest")])
 
     def batch_of(rows: list[dict]) -> pa.RecordBatch:
         return pa.RecordBatch.from_pylist(rows, schema=kinds)
 
     def done(row: dict) -> dict:
-        return dict(zip(("host", "digest", "n_blocks", "n_shared", "deleted"), decided(row), strict=True))
+        return dict(zip(DECIDED, decided(row), strict=True))
 
     def beside(row: dict, other: dict | None, side: str) -> None:
         same = other is not None and other["host"] == row["host"]
@@ -260,7 +262,7 @@ def between_neighbours(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordB
 
 def at_seams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        rows = [dict(zip(("host", "digest", "n_blocks", "n_shared", "deleted"), decided(r), strict=True)) for r in batch.to_pylist()]
+        rows = [dict(zip(DECIDED, decided(r), strict=True)) for r in batch.to_pylist()]
         yield pa.RecordBatch.from_pylist(rows, schema=arrow_of(DECISION))
 
 
@@ -273,7 +275,7 @@ def located(pages: DataFrame) -> DataFrame:
 
 
 def pair_decisions(pages: DataFrame) -> DataFrame:
-    """(host, digest, n_blocks, n_shared, deleted) of each distinct page of each host, from its nearest URL; ``deleted`` numbers its lines.
+    """(digest, n_blocks, n_shared, deleted) of each distinct page of each host, from its nearest URL; ``deleted`` numbers its lines.
 
     Pages of one host with equal blocks are one page, at the least of their paths. All are sorted by ranges, so that no host
     lands in one task, and rows at the ends of ranges meet in a second step of two rows a range.
@@ -283,7 +285,7 @@ def pair_decisions(pages: DataFrame) -> DataFrame:
     n = max(1, int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     order = ["host", "path", "digest"]
     ranged = distinct.select("host", "path", "digest", "hashes", "open").repartitionByRange(n, *order).sortWithinPartitions(*order)
-    rest = ", ".join(f for f in EDGE.split(", ") if f.split(" ")[0] not in ("host", "digest"))
+    rest = ", ".join(f for f in EDGE.split(", ") if f.split(" ")[0] != "digest")
     found = materialize(ranged.mapInArrow(between_neighbours, f"{DECISION}, part int, place int, {rest}"))
     names = [f.split(" ")[0] for f in EDGE.split(", ")]
     edges, along = found.filter("part is not null").select("part", "place", *names), Window.orderBy("part", "place")
@@ -291,8 +293,7 @@ def pair_decisions(pages: DataFrame) -> DataFrame:
         for column in ("host", "path", "hashes"):
             edges = edges.withColumn(f"{side}_next_{column}", f(column).over(along))
     filled = edges.select(*names[:5], *(F.coalesce(f"{side}_{c}", F.when(F.col(f"{side}_next_host") == F.col("host"), F.col(f"{side}_next_{c}"))).alias(f"{side}_{c}") for side in SIDES for c in ("path", "hashes")))
-    decisions = [f.split(" ")[0] for f in DECISION.split(", ")]
-    return found.filter("part is null").select(*decisions).unionAll(filled.mapInArrow(at_seams, DECISION))
+    return found.filter("part is null").select(*DECIDED).unionAll(filled.mapInArrow(at_seams, DECISION))
 
 
 def extract_text(pages: DataFrame) -> DataFrame:
@@ -302,10 +303,10 @@ def extract_text(pages: DataFrame) -> DataFrame:
     A null or empty page has an empty text, a null URL counts as an empty one, repeated rows stay, other columns aren't read.
     """
     kind = pages.schema["page_id"].dataType.simpleString()
-    rows = located(pages).mapInArrow(lambda b: parsed(b, True), f"page_id {kind}, url string, host string, digest binary, lines array<string>")
+    rows = located(pages).mapInArrow(lambda b: parsed(b, True), f"page_id {kind}, url string, digest binary, lines array<string>")
     # A text of very many pages is dealt among parts, to each of which its decision comes.
     decisions = pair_decisions(pages).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    joined = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(decisions, ["host", "digest", "salt"], "left")
+    joined = rows.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(decisions, ["digest", "salt"], "left")
     lines = F.when(F.size("deleted") > 0, F.filter("lines", lambda _, i: ~F.array_contains("deleted", i))).otherwise(F.col("lines"))
     text = F.array_join(lines, "\n")
     return joined.withColumn("text", text).select("page_id", "url", "text", F.char_length("text").cast("long").alias("n_chars"), "n_blocks", "n_shared", F.size("deleted").alias("n_deleted"))
