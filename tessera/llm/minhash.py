@@ -154,24 +154,68 @@ def neighbours(rows: list[tuple[int, bytes, int]], since: int = 0) -> Iterator[t
                 yield min(node, rows[j][2]), max(node, rows[j][2])
 
 
+class Runs:
+    """Rows (tree, prefix, node, many) of a sorted partition that may be of crowds: those of runs of one prefix that are longer than
+    a row has neighbours, and those of runs that touch an end of the partition, since they may go on beyond it."""
+
+    def __init__(self):
+        self.key, self.size, self.held, self.at_start, self.out = None, 0, [], True, []
+
+    def add(self, rows: list[tuple[int, bytes, int, int]]) -> None:
+        """Rows of one run, or more of the run that was last."""
+        if self.key != rows[0][:2]:
+            self.at_start = self.key is None
+            self.key, self.size, self.held = rows[0][:2], 0, []
+        self.size += len(rows)
+        if self.at_start or self.size > NEIGHBOURS + 1:
+            self.out += self.held + rows
+            self.held = []
+        else:
+            self.held += rows
+
+    def feed(self, rows: list[tuple[int, bytes, int, int]]) -> None:
+        key = np.frombuffer(b"".join(r[1] for r in rows), np.uint8).reshape(len(rows), -1)
+        tree = np.array([r[0] for r in rows])
+        starts = np.concatenate([[0], np.flatnonzero((key[1:] != key[:-1]).any(1) | (tree[1:] != tree[:-1])) + 1, [len(rows)]])
+        self.add(rows[: starts[1]])
+        inner = starts[1:-1]
+        for j in np.flatnonzero(np.diff(inner) > NEIGHBOURS + 1).tolist():
+            self.out += rows[inner[j] : inner[j + 1]]
+        if len(starts) > 2:
+            self.add(rows[starts[-2] :])
+
+
 def sorted_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Candidate pairs of a sorted partition, then its first and last rows for the seams (tree, prefix set; side -1 and 1)."""
+    """Candidate pairs of a sorted partition (side null), its first and last rows for the seams (side -1 and 1, node and order as a
+    and b), and rows that may be of crowds (side 2, node and number of copies as a and b)."""
     from pyspark import TaskContext
 
-    part, first, held = TaskContext.get().partitionId(), [], []
+    part, first, held, runs = TaskContext.get().partitionId(), [], [], Runs()
     names = ["a", "b", "part", "side", "tree", "prefix"]
     kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.binary()]
+
+    def batch_of(rows: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=names)
+
     for batch in batches:
-        new = list(zip(batch.column("tree").to_pylist(), batch.column("prefix").to_pylist(), batch.column("node").to_pylist(), strict=True))
+        rows = list(zip(*(batch.column(c).to_pylist() for c in ("tree", "prefix", "node", "many")), strict=True))
+        if not rows:
+            continue
+        runs.feed(rows)
+        new = [r[:3] for r in rows]
         first += new[: NEIGHBOURS - len(first)] if len(first) < NEIGHBOURS else []
         pairs = set(neighbours(held + new, len(held)))
         held = (held + new)[-NEIGHBOURS:]
         if pairs:
             a, b = zip(*pairs, strict=True)
             yield pa.RecordBatch.from_arrays([pa.array(a, kinds[0]), pa.array(b, kinds[1]), *(pa.nulls(len(a), k) for k in kinds[2:])], names=names)
-    seams = [(part - 1, -1, i, *r) for i, r in enumerate(first)] + [(part, 1, i - len(held), *r) for i, r in enumerate(held)]
-    if seams:
-        yield pa.RecordBatch.from_arrays([pa.array([s[5] for s in seams], kinds[0]), pa.array([s[2] for s in seams], kinds[1]), pa.array([s[0] for s in seams], kinds[2]), pa.array([s[1] for s in seams], kinds[3]), pa.array([s[3] for s in seams], kinds[4]), pa.array([s[4] for s in seams], kinds[5])], names=names)
+        if runs.out:
+            yield batch_of([(n, m, part, 2, t, p) for t, p, n, m in runs.out])
+            runs.out = []
+    last = [(n, m, part, 2, t, p) for t, p, n, m in runs.held]
+    last += [(n, i, part - 1, -1, t, p) for i, (t, p, n) in enumerate(first)] + [(n, i - len(held), part, 1, t, p) for i, (t, p, n) in enumerate(held)]
+    if last:
+        yield batch_of(last)
 
 
 def seam_pairs(group):
@@ -184,39 +228,50 @@ def seam_pairs(group):
     return pd.DataFrame(sorted(set(neighbours(rows, len(before)))), columns=["a", "b"]).astype("int64")
 
 
-def hub_pairs(rows: DataFrame) -> DataFrame:
-    """Pairs of every member of a crowd with the crowd's hubs.
+def crowd_members(rows: DataFrame) -> DataFrame:
+    """tree, prefix, salt, node and weight (copies of all members) of the members of crowds, among rows that may be of crowds.
 
-    More documents with one prefix than a row has neighbours are a crowd, and order within it says nothing. Near copies of
-    one source agree with the source more than with each other, so those whose prefixes are the most common over all trees
-    are the likely sources: HUBS of each crowd, found by grouped maxima, are paired with all its members.
+    More documents with one prefix than a row has neighbours are a crowd, and order within it says nothing.
     """
-    salted = lambda df: df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-    salt, on = F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int").alias("salt"), ["tree", "prefix", "salt"]
     crowds = rows.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("size"), F.sum("many").alias("weight")).filter(F.col("size") > NEIGHBOURS + 1)
-    inside = materialize(rows.select("*", salt).join(salted(crowds), on).select(*on, "node", "weight"))
+    salt = F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int").alias("salt")
+    return materialize(rows.select("*", salt).join(salted(crowds), ["tree", "prefix", "salt"]).select("tree", "prefix", "salt", "node", "weight"))
+
+
+def salted(df: DataFrame) -> DataFrame:
+    return df.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+
+
+def hub_pairs(inside: DataFrame) -> DataFrame:
+    """Pairs of every member of a crowd with the crowd's hubs.
+
+    Near copies of one source agree with the source more than with each other, so those whose prefixes are the most common
+    over all trees are the likely sources: HUBS of each crowd, found by grouped maxima, are paired with all its members.
+    """
     known = inside.groupBy("node").agg(F.sum("weight").alias("common"))
     part = F.pmod(F.xxhash64(F.lit(1), "node"), F.lit(HUBS))
     # The best of each salt first, so that a crowd's maximum is never found in one task.
     best = lambda df, *by: df.groupBy("tree", "prefix", "part", *by).agg(F.max(F.struct("common", F.col("least").alias("least"))).alias("m"))
     hubs = best(inside.join(known, "node").select("*", part.alias("part"), (-F.col("node")).alias("least")), "salt")
     hubs = best(hubs.select("tree", "prefix", "part", "m.common", "m.least")).select("tree", "prefix", (-F.col("m.least")).alias("hub"))
-    pairs = inside.join(salted(hubs), on).filter("node <> hub")
+    pairs = inside.join(salted(hubs), ["tree", "prefix", "salt"]).filter("node <> hub")
     return pairs.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
 
 
-def candidates(nodes: DataFrame) -> DataFrame:
-    """Distinct pairs (a < b) of ids that are neighbours in a tree or member and hub of a crowd; ``nodes`` has id, many (its copies) and prefixes."""
+def candidates(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Distinct pairs (a < b) of ids that are neighbours in a tree or member and hub of a crowd, and the members of crowds;
+    ``nodes`` has id, many (its copies) and prefixes."""
     rows = nodes.select(F.col("id").alias("node"), "many", F.posexplode("prefixes").alias("tree", "prefix"))
     n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    ordered = rows.drop("many").repartitionByRange(n, "tree", "prefix", "node").sortWithinPartitions("tree", "prefix", "node")
+    ordered = rows.repartitionByRange(n, "tree", "prefix", "node").sortWithinPartitions("tree", "prefix", "node")
     found = materialize(ordered.mapInArrow(sorted_pairs, "a bigint, b bigint, part int, side int, tree int, prefix binary"))
     # A seam joins what ends one range with what begins the next that isn't empty; there are as many as ranges at most.
     ends = sorted(r.part for r in found.filter("side = 1").select("part").distinct().collect())
     before = {p: ends[bisect.bisect_right(ends, p) - 1] for p in range(-1, n) if bisect.bisect_right(ends, p)}
     seam = found.sparkSession.createDataFrame(list(before.items()), "part int, seam int")
-    seams = found.join(F.broadcast(seam), "part").select("a", "b", F.col("seam").alias("part"), "side", "tree", "prefix").groupBy("part").applyInPandas(seam_pairs, "a bigint, b bigint")
-    return found.filter("part is null").select("a", "b").unionAll(seams).unionAll(hub_pairs(rows)).distinct()
+    seams = found.filter("side in (-1, 1)").join(F.broadcast(seam), "part").select("a", "b", F.col("seam").alias("part"), "side", "tree", "prefix").groupBy("part").applyInPandas(seam_pairs, "a bigint, b bigint")
+    inside = crowd_members(found.filter("side = 2").select("tree", "prefix", F.col("a").alias("node"), F.col("b").alias("many")))
+    return found.filter("side is null").select("a", "b").unionAll(seams).unionAll(hub_pairs(inside)).distinct(), inside
 
 
 def same_share(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -252,23 +307,22 @@ def shingle_sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([batch.column("id"), sequence_digests(texts), pa.array(sizes, pa.int64()), lists], names=["id", "whole", "size", "shingles"])
 
 
-def crowd_pairs(rows: DataFrame, nodes: DataFrame, links: DataFrame, percent: int) -> DataFrame:
-    """All pairs of crowd members in different components of ``links`` that can reach the threshold; ``rows`` has id and text.
+def crowd_pairs(texts: DataFrame, members: DataFrame, links: DataFrame, percent: int) -> DataFrame:
+    """All pairs of crowd members in different components of ``links`` that can reach the threshold; ``texts`` has id and text.
 
     Two sets that reach it share one of so many rarest shingles of each, and the place of the first shared one bounds how
-    much they can share at most. Shingles of very many members are joined in parts.
+    much they can share at most. Shingles that no other member has come first and join nothing, so only their number counts.
+    Shingles of very many members are joined in parts.
     """
-    trees = nodes.select("id", F.posexplode("prefixes").alias("tree", "prefix"))
-    crowds = trees.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > NEIGHBOURS + 1)
-    inside = trees.join(crowds, ["tree", "prefix"], "left_semi").select("id").distinct()
-    sets = rows.join(inside, "id", "left_semi").mapInArrow(shingle_sets, "id bigint, whole binary, size bigint, shingles array<bigint>")
-    one = sets.filter("size > 0").dropDuplicates(["id", "whole"]).join(components(links).withColumnRenamed("node", "id"), "id", "left")
-    single = one.select("id", "whole", "size", F.coalesce("component", "id").alias("component"), F.explode("shingles").alias("shingle"))
-    held = single.groupBy("shingle").agg(F.count(F.lit(1)).alias("held"))
-    place = F.row_number().over(Window.partitionBy("id", "whole").orderBy("held", "shingle"))
-    rarest = single.join(held, "shingle").withColumn("place", place)
-    rarest = rarest.filter(F.col("place") <= F.col("size") - F.floor((percent * F.col("size") + 99) / 100) + 1).filter("held > 1")
-    rarest = materialize(rarest.withColumn("parts", F.ceil(F.col("held") / SALT_ROWS).cast("int")).drop("held", "whole"))
+    sets = texts.join(members, "id", "left_semi").mapInArrow(shingle_sets, "id bigint, whole binary, size bigint, shingles array<bigint>")
+    sets = materialize(sets.filter("size > 0").dropDuplicates(["id", "whole"]).select(F.xxhash64("id", "whole").alias("doc"), "id", "size", "shingles"))
+    single = sets.select("doc", "size", F.explode("shingles").alias("shingle"))
+    held = single.groupBy("shingle").agg(F.count(F.lit(1)).alias("held")).filter("held > 1")
+    doc = Window.partitionBy("doc")
+    place = F.col("size") - F.count(F.lit(1)).over(doc) + F.row_number().over(doc.orderBy("held", "shingle"))
+    rarest = single.join(held, "shingle").withColumn("place", place).filter(F.col("place") <= F.col("size") - F.floor((percent * F.col("size") + 99) / 100) + 1)
+    owners = sets.select("doc", "id").join(components(links).withColumnRenamed("node", "id"), "id", "left").select("doc", "id", F.coalesce("component", "id").alias("component"))
+    rarest = materialize(rarest.join(owners, "doc").select("id", "component", "size", "shingle", "place", F.ceil(F.col("held") / SALT_ROWS).cast("int").alias("parts")))
     x = rarest.withColumn("part", F.pmod(F.xxhash64("id"), F.col("parts")).cast("int")).alias("x")
     y = rarest.withColumn("part", F.explode(F.sequence(F.lit(0), F.col("parts") - 1))).alias("y")
     most = F.least(F.col("x.size") - F.col("x.place"), F.col("y.size") - F.col("y.place")) + 1
@@ -297,16 +351,21 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     one = materialize(one.select("id", "many", "sketch", "prefixes"))
     sketch = one.select("id", "sketch")
 
-    def linked(pairs: DataFrame) -> DataFrame:
+    def likely(pairs: DataFrame) -> DataFrame:
         pairs = pairs.join(sketch.select(F.col("id").alias("a"), F.col("sketch").alias("x")), "a").join(sketch.select(F.col("id").alias("b"), F.col("sketch").alias("y")), "b")
-        pairs = materialize(pairs.select("a", "b", "x", "y").mapInArrow(same_share, "a bigint, b bigint"))
-        needed = pairs.select(F.col("a").alias("id")).unionAll(pairs.select(F.col("b").alias("id"))).distinct()
-        texts = materialize(rows.join(needed, "id", "left_semi"))
+        return materialize(pairs.select("a", "b", "x", "y").mapInArrow(same_share, "a bigint, b bigint"))
+
+    def linked(pairs: DataFrame) -> DataFrame:
         both = pairs.join(texts.select(F.col("id").alias("a"), F.col("text").alias("s")), "a").join(texts.select(F.col("id").alias("b"), F.col("text").alias("t")), "b")
         return materialize(both.select("a", "b", "s", "t").mapInArrow(lambda b: confirmed(b, percent, 100), "a bigint, b bigint"))
 
-    links = linked(candidates(one))
-    links = links.unionAll(linked(crowd_pairs(rows, one, links, percent)))
+    pairs, inside = candidates(one)
+    pairs, crowded = likely(pairs), inside.select(F.col("node").alias("id")).distinct()
+    # Texts move once, and only those of candidates and of crowds.
+    needed = pairs.select(F.col("a").alias("id")).unionAll(pairs.select(F.col("b").alias("id"))).unionAll(crowded).distinct()
+    texts = materialize(rows.join(needed, "id", "left_semi"))
+    links = linked(pairs)
+    links = links.unionAll(linked(likely(crowd_pairs(texts, crowded, links, percent))))
     members = components(links.unionAll(copies))
     out = known.select("id", "n_shingles").join(members.withColumnRenamed("node", "id"), "id", "left")
     component = F.coalesce("component", "id")

@@ -154,3 +154,27 @@ def test_a_third_of_all_rows_are_copies(spark):
     finally:
         spark.conf.set("spark.sql.shuffle.partitions", keep)
     assert all(got[i] == (5 if i < 10_000 else i) for i, _ in rows)
+
+
+def test_runs_over_batches():
+    """Rows of crowds are told whatever the batches, and rows at the ends of a partition always."""
+    from tessera.llm.minhash import NEIGHBOURS, Runs
+
+    rng = random.Random(3)
+    for _ in range(200):
+        rows, node = [], 0
+        for tree in range(2):
+            for prefix in range(rng.randrange(1, 8)):
+                for _ in range(rng.choice([1, 2, 5, 6, 7, 20])):
+                    rows.append((tree, bytes([prefix] * 4), node, 1))
+                    node += 1
+        runs, at = Runs(), 0
+        while at < len(rows):
+            n = rng.randrange(1, 9)
+            runs.feed(rows[at : at + n])
+            at += n
+        got = sorted(runs.out + runs.held)
+        size = {}
+        for r in rows:
+            size[r[:2]] = size.get(r[:2], 0) + 1
+        assert got == [r for r in rows if size[r[:2]] > NEIGHBOURS + 1 or r[:2] in (rows[0][:2], rows[-1][:2])]
