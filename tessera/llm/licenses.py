@@ -105,8 +105,9 @@ def file_words(text: Column) -> Column:
 def document_frequencies(docs: DataFrame, templates: tuple[Template, ...] = TEMPLATES) -> dict[str, int]:
     """In how many rows each word of the key phrases occurs; the result has one row for each of these words at most."""
     words = sorted({t.words[p] for t in templates for p in t.required})
-    held = docs.select(F.explode(F.array_intersect(file_words(F.col("text")), F.array(*map(F.lit, words)))).alias("word"))
-    return {r.word: r["count"] for r in held.groupBy("word").count().collect()}
+    # The outer form, for the optimizer would else find the words anew for a filter on their number.
+    held = docs.select(F.explode_outer(F.array_intersect(file_words(F.col("text")), F.array(*map(F.lit, words)))).alias("word"))
+    return {r.word: r["count"] for r in held.groupBy("word").count().collect() if r.word is not None}
 
 
 def index_of(frequencies: dict[str, int], n_docs: int, templates: tuple[Template, ...] = TEMPLATES) -> list[list[tuple[str, int]]]:
