@@ -34,10 +34,12 @@ def test_equals_sql(spark, sf_dir, duck, name):
 
 
 def test_plans(spark, sf_dir):
-    """Plan rows and weights are broadcast, nothing is a cartesian product, filters reach the scan."""
+    """Coding weights are literals, decoding weights are broadcast, nothing is a cartesian product, filters reach the scan."""
     text = lambda name: entry.queries()[name](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
     coded = text("w1_dual_fold")
-    assert coded.count("BroadcastHashJoin") >= 3 and "Cartesian" not in coded
+    assert coded.count("BroadcastHashJoin") >= 1 and "Cartesian" not in coded and "NestedLoop" not in coded
+    # Each side is summed once over its places before the codes are made of it.
+    assert coded.count("Generate explode") >= 2 and coded.count("SortMergeJoin") <= 2
     assert "PushedFilters: [IsNotNull(l_shipdate)" in text("s_scan_lineitem")
     assert "PartitionFilters: [isnotnull(bi" in text("s_block_pruning")
 
