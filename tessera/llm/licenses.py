@@ -20,6 +20,7 @@ from pyspark.sql import functions as F
 from tessera.llm.native import let, lower_ascii
 
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
+BETWEEN = r"[\x00-\x2F\x3A-\x60\x7B-\x7F]"
 
 
 @dataclass(frozen=True)
@@ -99,7 +100,8 @@ BASE_SCORE = 0.5
 
 
 def file_words(text: Column) -> Column:
-    return F.regexp_extract_all(lower_ascii(F.coalesce(text, F.lit(""))), F.lit(WORD), F.lit(0))
+    """The words of a text, by what lies between them, which is many times faster than to match them."""
+    return F.array_remove(F.split(lower_ascii(F.coalesce(text, F.lit(""))), f"{BETWEEN}+", -1), "")
 
 
 def document_frequencies(docs: DataFrame, templates: tuple[Template, ...] = TEMPLATES) -> dict[str, int]:
