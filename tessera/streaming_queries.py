@@ -114,11 +114,20 @@ def r_running_sum(spark, d):
 
 @query("r_interval", f"WITH {EV} SELECT x.event_id AS sent, y.event_id AS received FROM ev x JOIN ev y ON x.worker = y.worker AND x.event_id % 2 = 0 AND y.event_id % 2 = 1 AND y.ts >= x.ts AND y.ts <= x.ts + 1800000000")
 def r_interval(spark, d):
-    """Dispatches with the results that the same worker sends within half an hour: two streams, each with a watermark."""
-    sent = stream(spark, d).filter("event_id % 2 = 0").select(F.col("event_id").alias("sent"), F.col("worker").alias("w"), F.col("ts").alias("sent_at")).withWatermark("sent_at", "1 hour")
-    received = stream(spark, d).filter("event_id % 2 = 1").select(F.col("event_id").alias("received"), "worker", "ts").withWatermark("ts", "1 hour")
-    joined = sent.join(received, F.expr("w = worker and ts >= sent_at and ts <= sent_at + interval 30 minutes"))
-    return drained(joined.select("sent", "received"))
+    return drained(answered(stream(spark, d)))
+
+
+def answered(events):
+    """Dispatches with the results that the same worker sends within half an hour: two streams, each with a watermark.
+
+    They meet by worker and half hour, a result in its own and in the one before, so that a row is compared with those of
+    an hour, not with all of its worker's.
+    """
+    half = micros("ts") - F.pmod(micros("ts"), F.lit(HOUR // 2))
+    sent = events.filter("event_id % 2 = 0").select(F.col("event_id").alias("sent"), F.col("worker").alias("w"), F.col("ts").alias("sent_at"), half.alias("sent_half")).withWatermark("sent_at", "1 hour")
+    received = events.filter("event_id % 2 = 1").select(F.col("event_id").alias("received"), "worker", "ts", F.explode(F.array(half - HOUR // 2, half)).alias("half")).withWatermark("ts", "1 hour")
+    joined = sent.join(received, F.expr("w = worker and sent_half = half and ts >= sent_at and ts <= sent_at + interval 30 minutes"))
+    return joined.select("sent", "received")
 
 
 @query("r_static", f"WITH {EV} SELECT event_id, CAST(worker // 8 AS INTEGER) AS part FROM ev WHERE worker < 16")

@@ -146,3 +146,20 @@ def test_too_few_results_of_a_stream(spark, tmp_path):
         decoded_on_arrival(stream(), plan, 5, q, (4, 2), mark, store)
     send(2), send(0)
     assert cells(decoded_on_arrival(stream(), plan, 5, q, (4, 2), mark, store)) == cells(direct(a, b))
+
+
+def test_answers_within_half_an_hour(spark, tmp_path):
+    """Pairs over the edges of half hours; rows meet by half hour too, not by their worker alone."""
+    from datetime import datetime, timedelta
+
+    from tessera.streaming.arrivals import read_arrivals
+    from tessera.streaming_queries import answered
+
+    start, minutes = datetime(2024, 1, 1, 23), (0, 0, 29, 30, 30, 59, 60, 61, 89, 90, 91, 119, 120, 300)
+    rows = [(2 * n + odd, start + timedelta(minutes=m), 24 * n + w, "x", 1.0, "") for n, m in enumerate(minutes) for odd in (0, 1) for w in (3,)]
+    rows += [(1001, start + timedelta(minutes=10), 4, "x", 1.0, ""), (1003, start + timedelta(minutes=30, microseconds=1), 3, "x", 1.0, "")]
+    spark.createDataFrame(rows, "event_id bigint, ts timestamp_ntz, user_id bigint, event_type string, value double, props string").coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream = answered(read_arrivals(spark, str(tmp_path / "in")))
+    assert "sent_half" in next(line for line in stream._jdf.queryExecution().analyzed().toString().splitlines() if "Join Inner" in line)
+    want = sorted((a[0], b[0]) for a in rows for b in rows if a[2] % 24 == b[2] % 24 and a[0] % 2 == 0 and b[0] % 2 == 1 and timedelta(0) <= b[1] - a[1] <= timedelta(minutes=30))
+    assert sorted(map(tuple, drained(stream).collect())) == want
