@@ -52,3 +52,13 @@ def test_all_cuts_of_the_grids_are_registered():
     from tessera.queries import QUERIES
 
     assert {f"w12_cut_{x}2{z}_{cut}" for x in (2, 3) for z in (3, 4, 5) for cut in range(1, z)} <= set(QUERIES)
+
+
+#: Queries that once made their data up.
+ON_TABLES = ["c_costs"]
+
+
+@pytest.mark.parametrize("name", ON_TABLES)
+def test_reads_a_table(spark, tmp_path, name):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        entry.queries()[name](spark, str(tmp_path)).collect()
