@@ -55,7 +55,7 @@ def test_all_cuts_of_the_grids_are_registered():
 
 
 #: Queries that once made their data up.
-ON_TABLES = ["c_costs", "c_more_costs", "f_horner", "f_map_poly_mult", "f_powmod", "f_thresholds", "j_grid_cross", "m_chosen_grids", "m_code_plan", "m_expand_plan", "m_planner"]
+ON_TABLES = ["c_costs", "c_more_costs", "f_horner", "f_map_poly_mult", "f_powmod", "f_thresholds", "j_grid_cross", "m_chosen_grids", "m_code_plan", "m_expand_plan", "m_planner", "m_target_choices"]
 
 
 @pytest.mark.parametrize("name", ON_TABLES)
