@@ -122,3 +122,20 @@ def test_crowds_and_pairs_over_many_groups(spark, monkeypatch):
     assert sum(r.n_links for r in near) >= 0.99 * sum(n for (i, _), n in by_vector.items() if i < 200 or 900 <= i < 1100)
     # An id with two vectors is one node.
     assert np.mean([r.component_id == want[r.vec_id] for r in got]) >= 0.99
+
+
+def test_each_pair_of_shards_meets_once(spark):
+    for shards in range(1, 8):
+        steps = hnsw.asked(spark.range(shards).withColumnRenamed("id", "shard"), shards).collect()
+        met = [tuple(sorted((r.shard, (r.shard + r.step) % shards))) for r in steps]
+        assert sorted(met) == [(a, b) for a in range(shards) for b in range(a, shards)]
+
+
+def test_hits_count_with_both_sides():
+    x = vectors(np.random.default_rng(9), 300, 80)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    rows, asking = x[::2], x[1::2]
+    weights, back = np.arange(1, len(rows) + 1), np.arange(3, len(asking) + 3)
+    tally, _, _ = search_block(Graph(rows), asking, 0.9, None, weights, back)
+    truth = asking @ rows.T >= 0.9
+    assert (tally.n == truth @ weights).mean() >= 0.99 and (tally.given == back @ truth).mean() >= 0.99 and truth.any()
